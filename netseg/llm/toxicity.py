@@ -87,21 +87,27 @@ def fit(rows: list[tuple[bytes, int]], opts: ToxicityOptions) -> ToxicityModel:
     if not len(y) or y.min() == y.max():
         prior = float(np.clip(y.mean() if len(y) else 0.0, 0.0, 1.0))
         return ToxicityModel(np.zeros(size, dtype=np.float32), -30.0, prior)
-    flat = [np.frombuffer(r[0], dtype=np.int32) for r in rows]
-    joined = np.concatenate(flat)
-    doc = np.repeat(np.arange(len(flat)), [len(x) for x in flat])
-    ends = joined < 0
-    sentence = np.cumsum(ends) - ends
-    bag = doc[ends]
-    word, at, owner = joined[~ends], sentence[~ends], doc[~ends]
-    once = np.unique(owner.astype(np.int64) * size + word)
-    seen = np.bincount(once % size, minlength=size)
-    toxic = np.bincount(once % size, weights=y[once // size], minlength=size)
+    seen, toxic = np.zeros(size), np.zeros(size)
+    for words, label in rows:  # one document at a time, so the sample is never spread out in memory
+        once = np.unique(np.frombuffer(words, dtype=np.int32))
+        once = once[once >= 0]
+        seen[once] += 1
+        toxic[once] += label
     share, among = y.mean(), np.maximum(seen, 1)
     lift = (toxic / among - share) / np.sqrt(share * (1 - share) / among)
-    often = ((seen >= opts.least_documents) & (lift >= opts.least_lift))[word]
-    used, word = np.unique(word[often], return_inverse=True)
-    at = at[often]
+    telling = (seen >= opts.least_documents) & (lift >= opts.least_lift)
+    bags, words_kept, sentences_kept, count = [], [], [], 0
+    for i, (words, _) in enumerate(rows):
+        own = np.frombuffer(words, dtype=np.int32)
+        ends = own < 0
+        sentence = np.cumsum(ends) - ends + count
+        kept = ~ends & telling[own]
+        words_kept.append(own[kept])
+        sentences_kept.append(sentence[kept].astype(np.int32))
+        bags.append(np.full(int(ends.sum()), i, dtype=np.int32))
+        count += len(bags[-1])
+    bag, word, at = np.concatenate(bags), np.concatenate(words_kept), np.concatenate(sentences_kept)
+    used, word = np.unique(word, return_inverse=True)
     w, bias = np.zeros(len(used)), -4.0
     leak = 0.02
     grow = np.full(len(used), 1e-8)
@@ -144,7 +150,7 @@ def _buckets(rows: DataFrame, opts: ToxicityOptions) -> DataFrame:
 
 def train(docs: DataFrame, labels: DataFrame, opts: ToxicityOptions = ToxicityOptions()) -> ToxicityModel:
     rows = training_rows(docs, labels, "toxic", held_out(5, 0), opts.sample)
-    return fit([(bytes(r.words), r.y) for r in _buckets(rows, opts).collect()], opts)  # at most ``sample`` rows
+    return fit([(bytes(r.words), r.y) for r in _buckets(rows, opts).toLocalIterator()], opts)  # at most ``sample`` rows
 
 
 def scored(docs: DataFrame, labels: DataFrame, opts: ToxicityOptions = ToxicityOptions(), model: ToxicityModel | None = None, spans: bool = False) -> DataFrame:
