@@ -62,7 +62,9 @@ def glasso(s: np.ndarray, n: np.ndarray, lam: float, *, scaling: str = "total",
     if p == 1:
         return 1 / np.maximum(s, 1e-12)
     if p == 2 and not toeplitz:
-        return closed_form_2d(np.maximum(s, np.eye(2) * 1e-9), threshold)
+        floored = s.copy()
+        floored[:, [0, 1], [0, 1]] = np.maximum(floored[:, [0, 1], [0, 1]], 1e-9)
+        return closed_form_2d(floored, threshold)
     scale = np.maximum(np.einsum("mii->m", s) / p, 1e-12)
     s = s / scale[:, None, None]  # unit variances on average: one step size suits all
     cut = (threshold / scale)[:, None, None]
