@@ -183,9 +183,9 @@ def contamination(docs: DataFrame, items: DataFrame, opts: Decontamination = Dec
     if len(blocks) == 1:
         return blocks[0]
     row = F.struct("doc_id", F.xxhash64("text"))
-    merged = reduce(DataFrame.unionByName, [b.select(row.alias("row"), "n_words", "hit", "items") for b in blocks]).groupBy("row")
+    merged = reduce(DataFrame.unionByName, [b.select(row.alias("_found"), "n_words", "hit", "items") for b in blocks]).groupBy("_found")
     merged = merged.agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit")))).alias("hit"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"), F.max("n_words").alias("n_words"))
-    return base.withColumn("row", row).join(merged, F.col("row").eqNullSafe(merged["row"])).select(*names, *added)
+    return base.withColumn("_row", row).join(merged, F.col("_row").eqNullSafe(F.col("_found"))).select(*names, *added)
 
 
 def digest(found: DataFrame) -> DataFrame:

@@ -58,7 +58,8 @@ def pack(sizes: dict[int, int], opts: Sharding) -> dict[int, int]:
 def rebalanced(placed: dict[int, int], sizes: dict[int, int], shards: int) -> dict[int, int]:
     """An edited map for ``shards`` shards: slots leave the fullest shard for the emptiest while that narrows the gap.
 
-    With more shards than before, the new ones start empty and only take.
+    With more shards than before only the new ones take, until they are as full
+    as the others; a later call with the same number evens out the rest.
     """
     load = {s: 0 for s in range(shards)}
     held: dict[int, list[tuple[int, int]]] = {s: [] for s in range(shards)}
@@ -73,8 +74,9 @@ def rebalanced(placed: dict[int, int], sizes: dict[int, int], shards: int) -> di
         out[v] = to
         load[to] += sizes.get(v, 0)
         held[to].append((sizes.get(v, 0), v))
+    grown = [s for s in range(shards) if s not in set(placed.values())]
     for _ in range(len(out)):
-        full, bare = max(load, key=lambda s: (load[s], s)), min(load, key=lambda s: (load[s], s))
+        full, bare = max(load, key=lambda s: (load[s], s)), min(grown or load, key=lambda s: (load[s], s))
         gap = load[full] - load[bare]
         fits = [x for x in held[full] if 0 < x[0] < gap]
         if not fits:
