@@ -28,4 +28,5 @@ def written(df: DataFrame, what: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{what}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    spark.sparkContext._jvm.System.gc()  # shuffle files of the finished step go only when the driver collects its garbage
     return spark.read.schema(df.schema).parquet(path)

@@ -6,10 +6,10 @@ leave few suffixes to sort, and lose none:
 1. Anchors.  Of each 100-byte string the smallest q-gram hash is its anchor, so
    equal strings have equal anchors.  Only anchors that repeat in the corpus stay.
 2. Contexts.  All strings with an anchor at p lie in the bytes around p.  If an
-   equal context (by two hashes) starts earlier, all of them repeat, and only
+   equal context (of the same anchor, by a second hash) starts earlier, all of them repeat, and only
    the first context of each kind is looked at further.
-3. Suffix sort.  The strings of the remaining contexts with one anchor are
-   sorted as suffixes by a bottom-up mergesort.  Two suffixes are compared by
+3. Suffix sort.  The strings of the remaining contexts with one anchor (but
+   for those whose core of some 90 bytes no other context has) are sorted as suffixes by a bottom-up mergesort.  Two suffixes are compared by
    the length of their common extension, found by binary search over prefix
    polynomial hashes; equal neighbours are compared byte by byte, and all but
    the first in corpus order are marked.
@@ -41,6 +41,7 @@ U64 = np.uint64
 class SubstringDedup:
     length: int = 100
     q: int = 24
+    core: int = 11
     bucket: int = 4000
     hot: int = 20000
 
@@ -82,9 +83,9 @@ def anchors(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
 
 
 def _contexts(rows: DataFrame, opts: SubstringDedup, with_bytes: bool) -> DataFrame:
-    """The context of each place of rows (d, x, text, places): h, c1, c2, d, x, p, before, after, and its bytes if asked for."""
+    """The context of each place of rows (d, x, text, places): h, its hash c, d, x, p, before, after, and its bytes if asked for."""
     back = opts.length - opts.q
-    names = ["h", "c1", "c2", "d", "x", "p", "before", "after"] + ["bytes"] * with_bytes
+    names = ["h", "c", "d", "x", "p", "before", "after"] + ["bytes"] * with_bytes
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with np.errstate(over="ignore"):
@@ -98,16 +99,16 @@ def _contexts(rows: DataFrame, opts: SubstringDedup, with_bytes: bool) -> DataFr
                 hashed = PrefixHash(texts.data)
                 h = hashed.of(at, at + opts.q)
                 shape = ((at - low) * 1024 + (high - at)).astype(U64)
-                c1, c2 = mix(hashed.of(low, high) + shape), mix(PrefixHash(texts.data, mix(BYTE_VALUE)).of(low, high) ^ shape)
+                c = mix(hashed.of(low, high) + shape)
                 d, x = (piece.column(c).to_numpy()[owner] for c in ("d", "x"))
-                columns = [pa.array(v.astype(np.int64)) for v in (h, c1, c2)] + [pa.array(d), pa.array(x)] + [pa.array(v.astype(np.int32)) for v in (p, at - low, high - at)]
+                columns = [pa.array(v.astype(np.int64)) for v in (h, c)] + [pa.array(d), pa.array(x)] + [pa.array(v.astype(np.int32)) for v in (p, at - low, high - at)]
                 if with_bytes:
                     columns.append(pa.array([texts.data[a:b].tobytes() for a, b in zip(low, high)], pa.binary()))
                 batch = pa.RecordBatch.from_arrays(columns, names)
                 for begin in range(0, max(batch.num_rows, 1), 20000):
                     yield batch.slice(begin, 20000)
 
-    types = {n: "long" for n in ("h", "c1", "c2", "d", "x")} | {n: "int" for n in ("p", "before", "after")} | {"bytes": "binary"}
+    types = {n: "long" for n in ("h", "c", "d", "x")} | {n: "int" for n in ("p", "before", "after")} | {"bytes": "binary"}
     return rows.mapInArrow(run, ", ".join(f"{n} {types[n]}" for n in names))
 
 
@@ -169,7 +170,21 @@ def suffix_order(data: np.ndarray, hashed: PrefixHash, start: np.ndarray, group:
     return order
 
 
-def _strings(data: np.ndarray, low: np.ndarray, before: np.ndarray, after: np.ndarray, opts: SubstringDedup) -> tuple[np.ndarray, np.ndarray]:
+def _repeated_cores(hashed: PrefixHash, h: np.ndarray, at: np.ndarray, before: np.ndarray, after: np.ndarray, opts: SubstringDedup) -> np.ndarray:
+    """(context, j): whether the bytes that all strings of offsets core * j .. core * (j + 1) - 1 share are also in another context of the anchor."""
+    most = opts.length - opts.q
+    many = most // opts.core + 1
+    out = np.zeros((len(h), many), dtype=bool)
+    for j in range(many):
+        left, right = j * opts.core, opts.length - min((j + 1) * opts.core - 1, most)
+        fits = np.flatnonzero((before >= left) & (after >= right))
+        key = mix(hashed.of(at[fits] - left, at[fits] + right) ^ h[fits].astype(U64))
+        _, which, times = np.unique(key, return_inverse=True, return_counts=True)
+        out[fits, j] = times[which] > 1
+    return out
+
+
+def _strings(data: np.ndarray, low: np.ndarray, before: np.ndarray, after: np.ndarray, opts: SubstringDedup, cores: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """(context, start in data) of each string whose smallest q-gram hash is that of the anchor of its context."""
     h = PrefixHash(data).windows(opts.q)
     if len(h) < opts.width:
@@ -178,6 +193,8 @@ def _strings(data: np.ndarray, low: np.ndarray, before: np.ndarray, after: np.nd
     steps = np.arange(opts.length - opts.q + 1)
     start = (low + before)[:, None] - steps
     own = (steps <= before[:, None]) & (opts.length - steps <= after[:, None])
+    if cores is not None:
+        own &= np.repeat(cores, opts.core, axis=1)[:, : len(steps)]
     start = np.where(own, start, 0)
     anchor = h[np.minimum(low + before, len(h) - 1)][:, None]
     own &= least[np.minimum(start, len(least) - 1)] == anchor
@@ -193,13 +210,15 @@ def _sorted_bucket(opts: SubstringDedup):
             table = table.take(pa.array(order)).combine_chunks()
             texts = Texts.of(table.column("bytes").chunk(0))
             h, d, x, p, before, after = (table.column(c).to_numpy() for c in ("h", "d", "x", "p", "before", "after"))
-            context, start = _strings(texts.data, texts.start[:-1], before.astype(np.int64), after.astype(np.int64), opts)
+            hashed = PrefixHash(texts.data)
+            before, after = before.astype(np.int64), after.astype(np.int64)
+            cores = _repeated_cores(hashed, h, texts.start[:-1] + before, before, after, opts)
+            context, start = _strings(texts.data, texts.start[:-1], before, after, opts, cores)
             gap = before[context] - (start - texts.start[context])
             by = np.lexsort([context, gap, h[context]])
             context, start, gap = context[by], start[by], gap[by]
             fresh = np.append(True, (np.diff(h[context]) != 0) | (np.diff(gap) != 0)) if len(context) else np.zeros(0, dtype=bool)
             group = np.cumsum(fresh)
-            hashed = PrefixHash(texts.data)
             done = suffix_order(texts.data, hashed, start, group, opts.length)
             s, g = start[done], group[done]
             same = np.zeros(len(done), dtype=bool)
@@ -210,7 +229,13 @@ def _sorted_bucket(opts: SubstringDedup):
                 same[part + 1] = (texts.data[s[part + 1][:, None] + span] == texts.data[s[part][:, None] + span]).all(axis=1)
             owner = context[done][same]
             place = p[owner] - before[owner] + (s[same] - texts.start[owner])
-        return pa.table({"d": pa.array(d[owner]), "x": pa.array(x[owner]), "s": pa.array(place.astype(np.int32)), "e": pa.array(place.astype(np.int32))})
+            by = np.lexsort([place, owner])
+            owner, place = owner[by], place[by]
+            opens = np.append(True, (np.diff(owner) != 0) | (np.diff(place) > 1)) if len(owner) else np.zeros(0, dtype=bool)
+            first = np.flatnonzero(opens)
+            last = np.append(first[1:], len(owner)) - 1 if len(first) else first
+            owner, begin, end = owner[first], place[first], place[last]
+        return pa.table({"d": pa.array(d[owner]), "x": pa.array(x[owner]), "s": pa.array(begin.astype(np.int32)), "e": pa.array(end.astype(np.int32))})
 
     return run
 
@@ -238,8 +263,8 @@ def repeated_starts(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
     places = written(found.join(often, "h").groupBy("d", "x").agg(F.collect_list("p").alias("places")), "places")
     texts = rows.join(places, ["d", "x"])
     contexts = written(_contexts(texts, opts, False), "contexts")
-    kinds = contexts.groupBy("h", "c1", "c2").agg(F.min(F.struct("d", "x", "p")).alias("first"))
-    later = contexts.join(kinds, ["h", "c1", "c2"]).where(F.struct("d", "x", "p") > F.col("first"))
+    kinds = contexts.groupBy("h", "c").agg(F.min(F.struct("d", "x", "p")).alias("first"))
+    later = contexts.join(kinds, ["h", "c"]).where(F.struct("d", "x", "p") > F.col("first"))
     # every string with this anchor inside the context repeats; those that don't fit into the text don't exist
     from_contexts = later.select("d", "x", (F.col("p") - F.col("before")).alias("s"), F.least(F.col("p"), F.col("p") + F.col("after") - opts.length).alias("e")).where("s <= e")
     kinds = written(kinds.select("h", "first.*"), "kinds")
@@ -269,7 +294,7 @@ def deduplicated(docs: DataFrame, opts: SubstringDedup = SubstringDedup(), with_
     rows = base.withColumn("d", F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1))).withColumn("x", x)
     texts = rows.select("d", "x", "text").where(F.octet_length("text") >= opts.length)
     starts = repeated_starts(texts.dropDuplicates(["d", "x"]) if twice else texts, opts)
-    merged = starts.groupBy("d", "x").agg(F.sort_array(F.collect_set(F.struct("s", "e"))).alias("starts"))
+    merged = starts.groupBy("d", "x").agg(F.collect_list(F.struct("s", "e")).alias("starts"))
     whole = rows.join(merged, ["d", "x"], "left").select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "starts")
     fields = [T.StructField("doc_id", base.schema["doc_id"].dataType), *[T.StructField(n, T.LongType()) for n in ("n_bytes", "n_removed", "n_spans")], T.StructField("kept_sha256", T.StringType())]
     fields += [T.StructField("kept", T.BinaryType())] * with_text
@@ -282,8 +307,8 @@ def deduplicated(docs: DataFrame, opts: SubstringDedup = SubstringDedup(), with_
             s, e = (np.asarray(flat.field(i)).astype(np.int64) for i in (0, 1))
             owner = np.repeat(np.arange(len(texts)), np.nan_to_num(spans.value_lengths().to_numpy(zero_copy_only=False)).astype(np.int64))
             change = np.zeros(len(texts.data) + 1, dtype=np.int32)
-            np.add.at(change, s + texts.start[owner], 1)
-            np.add.at(change, e + opts.length + texts.start[owner], -1)
+            change += np.bincount(s + texts.start[owner], minlength=len(change)).astype(np.int32)
+            change -= np.bincount(e + opts.length + texts.start[owner], minlength=len(change)).astype(np.int32)
             gone = np.cumsum(change[:-1]) > 0
             sums = np.concatenate([[0], np.cumsum(gone)])
             opening = gone.copy()
