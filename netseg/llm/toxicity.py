@@ -34,7 +34,8 @@ class ToxicityOptions:
     sample: int = 6000
     bits: int = 18
     steps: int = 150
-    rate: float = 0.3
+    rate: float = 0.6
+    start_bias: float = -9.0
     l2: float = 0.3
     least_documents: int = 5
     least_lift: float = 6.0
@@ -108,7 +109,7 @@ def fit(rows: list[tuple[bytes, int]], opts: ToxicityOptions) -> ToxicityModel:
         count += len(bags[-1])
     bag, word, at = np.concatenate(bags), np.concatenate(words_kept), np.concatenate(sentences_kept)
     used, word = np.unique(word, return_inverse=True)
-    w, bias = np.zeros(len(used)), -4.0
+    w, bias = np.zeros(len(used)), opts.start_bias
     leak = 0.02
     grow = np.full(len(used), 1e-8)
     grow_bias = 1e-8
