@@ -1,16 +1,21 @@
 """Line dedup: winnowing over line hashes.
 
-The atom that starts at a line is the shortest run of lines from there with
-``min_words`` words, or of ``min_lines`` lines.  A text's repeated runs are the
-unions of its atoms that also start earlier in the corpus (smaller doc_id, or
-earlier in the same text); their lines are deleted, the first occurrence stays.
-
-Each atom's window keeps the smallest of its line hashes as fingerprint, so two
-runs that share an atom are sure to share a fingerprint.  Equal fingerprints
-join positions; around each, the match is extended both ways by comparing the
-whole window (two further hashes over its lines), and windows that overlap or
-touch merge into longer runs.  Groups are summed before the shuffle and never
-expanded into pairs: each occurrence meets only the first one.
+A text's repeated lines are those in a run of lines with ``min_words`` words, or
+of ``min_lines`` lines, that also starts earlier in the corpus (smaller doc_id,
+or earlier in the same text); they are deleted, the first occurrence stays.
+
+The atom that starts at a line is the shortest such run from there.  By default
+only atoms are matched, as the SQL says: behind the last atom of a repeated run
+up to ``min_lines - 1`` short lines stay.  With ``whole_runs`` every run of up to
+``min_lines`` lines that is long enough is matched.  Each longer run is a union
+of those of ``min_lines`` lines, so then whole runs go, grown both ways to the
+first line that differs, whichever earlier occurrence they repeat.  Runs of
+blank lines alone never match, so of a row of blank lines only those within
+``min_lines`` lines of text can go.
+
+Runs are equal if two hashes agree: one over the run, and the smallest hash of
+its lines.  Groups are summed before the shuffle and never expanded into pairs:
+each occurrence meets only the first one.
 
 Native: DataFrame expressions only.
 """
@@ -27,6 +32,7 @@ from pyspark.sql import functions as F
 class LineDedup:
     min_words: int = 50
     min_lines: int = 3
+    whole_runs: bool = False
 
 
 def _rows(docs: DataFrame) -> DataFrame:
@@ -40,15 +46,16 @@ def _words(line: Column) -> Column:
 
 
 def atoms(rows: DataFrame, opts: LineDedup) -> DataFrame:
-    """(_d, _x, pos, n, print, whole): every atom with words, its fingerprint and the hash of its lines."""
+    """(_d, _x, pos, n, print, whole): every atom (every run, with whole_runs) with words, its smallest line hash and the hash of its lines."""
     text = rows.where("text is not null").dropDuplicates(["_d", "_x"]).select("_d", "_x", F.split("text", "\n").alias("lines"))
     text = text.withColumn("h", F.transform("lines", lambda x: F.xxhash64(x))).withColumn("w", F.transform("lines", lambda x: _words(x)))
     lines = text.select("_d", "_x", "h", "w", F.posexplode("h").alias("pos", "one"))
-    words, size = F.lit(0), F.lit(opts.min_lines)
+    words, size, runs = F.lit(0), F.lit(opts.min_lines), [F.lit(opts.min_lines)]
     for n in range(1, opts.min_lines):
         words = words + F.coalesce(F.get("w", F.col("pos") + n - 1), F.lit(0))
         size = F.when((size == opts.min_lines) & (words >= opts.min_words), n).otherwise(size)
-    lines = lines.withColumn("n", size).where(F.col("pos") + F.col("n") <= F.size("h"))
+        runs.append(F.when(words >= opts.min_words, n))
+    lines = lines.withColumn("n", F.explode(F.array_compact(F.array(*runs))) if opts.whole_runs else size).where(F.col("pos") + F.col("n") <= F.size("h"))
     window = F.slice("h", F.col("pos") + 1, F.col("n"))
     lines = lines.withColumn("v", window).where(F.exists(F.slice("w", F.col("pos") + 1, F.col("n")), lambda x: x > 0))
     return lines.select("_d", "_x", "pos", "n", F.array_min("v").alias("print"), F.xxhash64("n", "v").alias("whole"))

@@ -231,6 +231,35 @@ def test_lines_keep_first_and_delete_later(spark):
     assert got[4] == ("", 6) and got[5][1] == 0 and got[6] == ("\n\n\n\n", 0) == got[7]
 
 
+def brute_lines(rows, min_words=50, min_lines=3):
+    """Lines left: every run of every length is compared with all that start earlier."""
+    seen, out = {}, {}
+    texts = {d: t.split("\n") for d, t in sorted(rows)}
+    for d, ls in texts.items():
+        for i in range(len(ls)):
+            for j in range(i + 1, len(ls) + 1):
+                seen.setdefault(tuple(ls[i:j]), (d, i))
+    for d, ls in texts.items():
+        gone = set()
+        for i in range(len(ls)):
+            for j in range(i + 1, len(ls) + 1):
+                if (j - i >= min_lines or sum(len(x.split()) for x in ls[i:j]) >= min_words) and seen[tuple(ls[i:j])] < (d, i):
+                    gone |= set(range(i, j))
+        out[d] = ("\n".join(x for i, x in enumerate(ls) if i not in gone), len(gone))
+    return out
+
+
+def test_whole_runs_go_with_their_short_last_lines(spark):
+    rng = np.random.default_rng(12)
+    passage = "\n".join(words(n, rng) for n in (60, 30, 15))
+    rows = [(1, f"a b\n{passage}\nc d"), (2, f"e f\n{passage}\ng h"), (3, passage.split("\n")[0] + "\nx")]
+    pool = [words(n, rng) for n in (60, 55, 30, 25, 20, 4, 3, 2)]
+    rows += [(10 + d, "\n".join(pool[int(rng.integers(8))] if rng.random() < 0.8 else words(2, rng) for _ in range(int(rng.integers(1, 9))))) for d in range(40)]
+    got = {r.doc_id: (r.text, r.n_removed) for r in lines.deduplicated(documents(spark, rows), lines.LineDedup(whole_runs=True)).collect()}
+    assert got[2] == ("e f\ng h", 3) and got[3] == ("x", 1)
+    assert got == brute_lines(rows)
+
+
 def test_mix_redistributes_among_siblings_first(spark):
     rows = [("a", "en", "s1", 100), ("a", "en", "s2", 1000), ("a", "de", "s3", 1000), ("b", "en", "s4", 5000)]
     df = spark.createDataFrame(rows, "_domain string, _lang string, _source string, tokens long").withColumn("records", F.lit(1))
