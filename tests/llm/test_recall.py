@@ -21,3 +21,18 @@ def test_links_of_the_given_vectors(spark, sf_dir):
     linked = (x @ x.T >= 0.98) & (label[:, None] == label[None, :])
     np.fill_diagonal(linked, False)
     assert got == {int(i): int(n) for i, n in zip(ids, linked.sum(1))}
+
+
+def test_links_in_a_crowded_label(spark):
+    rng = np.random.default_rng(21)
+    centre = rng.normal(size=64)
+    cloud = centre / np.linalg.norm(centre) + rng.normal(size=(2000, 64)) * np.sqrt(0.0526 / 64)
+    near = cloud[:300] + rng.normal(size=(300, 64)) * np.sqrt(0.034 / 64)
+    x = np.concatenate([cloud, near])
+    df = spark.createDataFrame([(i, v.tolist(), 0) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    got = {r.vec_id: r.n_links for r in embeddings.near_duplicates(df, embeddings.VectorDedup(block=600)).collect()}
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    linked = x @ x.T >= 0.98
+    np.fill_diagonal(linked, False)
+    assert np.diag(linked[:300, 2000:]).sum() > 200
+    assert got == {i: int(n) for i, n in enumerate(linked.sum(1))}
