@@ -238,7 +238,7 @@ r(t, c0, c1, b0, b1) AS (SELECT t, s0, s1, [0], [1] FROM e WHERE t = 0
 f AS (SELECT CASE WHEN c1 < c0 THEN b1 ELSE b0 END AS path FROM r WHERE t = 199)
 SELECT unnest(range(200)) AS t, unnest(path) AS label FROM f""")
 def viterbi_switch(spark, d):
-    """Labels of least cost with a price on each switch, over the first 200 events (the workload's length)."""
+    """Labels of least cost with a price on each switch, over the first 200 events only, as its SQL says."""
     from ..baselines import switch_path
 
     def path(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -250,6 +250,27 @@ def viterbi_switch(spark, d):
     return e.groupBy("s").applyInPandas(path, "t long, label int")
 
 
+def switch_labels(events: DataFrame, penalty: float = 3.0) -> DataFrame:
+    """(series_id, t, label) of every row of ``events`` (series_id, t, value): the path of least cost of each series.
+
+    A series meets in one task; null values cost the same under both labels.
+    """
+    from ..baselines import switch_path
+
+    def path(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("t")
+        v = pdf["value"].fillna(50.0).to_numpy() / 50
+        return pd.DataFrame({"series_id": pdf["series_id"], "t": pdf["t"], "label": switch_path(np.stack([v, 2 - v], axis=1), penalty).astype(np.int32)})
+
+    return events.groupBy("series_id").applyInPandas(path, f"series_id {dict(events.dtypes)['series_id']}, t long, label int")
+
+
+@query()
+def viterbi_switch_all(spark, d):
+    """Labels of least cost with a price on each switch over all events, one series for each user."""
+    return switch_labels(table(spark, d, "events").select(F.col("user_id").alias("series_id"), F.col("event_id").alias("t"), "value"))
+
+
 # fits: iterative, beyond SQL
 
 

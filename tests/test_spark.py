@@ -150,3 +150,25 @@ def test_online_segments_close_in_order():
     spans = [(r.t_start, r.t_end) for r in out] + [(r[0], r[1]) for r in p.open.rows]
     assert spans[0][0] == 0 and spans[-1][1] == 300
     assert all(a[1] == b[0] for a, b in zip(spans, spans[1:]))
+
+
+def test_switch_labels_cover_all_events(spark, sf_dir):
+    got = registry.QUERIES["viterbi_switch_all"](spark, sf_dir)
+    events = tables.table(spark, sf_dir, "events")
+    assert sorted(r.t for r in got.select("t").collect()) == sorted(r.event_id for r in events.select("event_id").collect())
+
+
+def test_switch_labels_equal_brute_force(spark):
+    from itertools import product
+
+    from netseg.plans.methods import switch_labels
+
+    rng = np.random.default_rng(3)
+    rows = [(s, t, float(rng.uniform(0, 40) if t // 4 % 2 else rng.uniform(60, 100))) for s in ("a", "b") for t in range(11)]
+    got = {(r.series_id, r.t): r.label for r in switch_labels(spark.createDataFrame(rows, "series_id string, t long, value double"), 1.5).collect()}
+    for s in ("a", "b"):
+        v = [x / 50 for name, _, x in rows if name == s]
+        cost = lambda path: sum(x if k == 0 else 2 - x for x, k in zip(v, path)) + 1.5 * sum(a != b for a, b in zip(path, path[1:]))
+        best = min(product((0, 1), repeat=11), key=cost)
+        assert [got[s, t] for t in range(11)] == list(best)
+        assert len(set(best)) == 2
