@@ -297,7 +297,7 @@ _fit_query("121", NetsegConfig.calibrated(allow=("solo", "left")), "fit_121_left
 
 def _baseline_query(method: str, label: str):
     def run(spark, d):
-        return workloads.accuracy_grid(workloads.planted_grid(spark, d, ("121", "12321"), reps=2), (method,), CFG)
+        return workloads.accuracy_grid(workloads.planted_grid(spark, d), (method,), CFG)
 
     run.__name__ = label
     query()(run)
@@ -309,16 +309,18 @@ for _method, _label in (("toeplitz_mrf", "toeplitz_fit"), ("hmm_gaussian", "hmm_
 
 @query()
 def accuracy_table(spark, d):
-    """Mean and deviation of macro-F1 and accuracy: four sequences, six methods."""
-    return workloads.summary(workloads.accuracy_grid(workloads.planted_grid(spark, d, reps=3), workloads.METHODS, CFG))
+    """Mean and deviation of macro-F1 and accuracy over ten data sets: four sequences, six methods."""
+    return workloads.summary(workloads.accuracy_grid(workloads.planted_grid(spark, d), workloads.METHODS, CFG))
 
 
 @query()
 def length_curve(spark, d):
-    """Accuracy against observations per segment."""
-    out = None
-    for n in (25, 50, 100):
-        g = workloads.summary(workloads.accuracy_grid(workloads.planted_grid(spark, d, ("12341234",), seg_len=n, reps=2), ("clusterer", "hmm_gaussian", "toeplitz_mrf"), CFG)).withColumn("seg_len", F.lit(n))
+    """Accuracy against observations per segment: every length for which the table has ordinals, ten data sets."""
+    out, rows = None, event_ordinals(spark, d).count()
+    for n in (25, 50, 100, 200, 300, 500, 1000):
+        if n * len(SEQUENCES["12341234"]) > rows:
+            break
+        g = workloads.summary(workloads.accuracy_grid(workloads.planted_grid(spark, d, ("12341234",), seg_len=n), ("clusterer", "hmm_gaussian", "toeplitz_mrf"), CFG)).withColumn("seg_len", F.lit(n))
         out = g if out is None else out.unionByName(g)
     return out
 

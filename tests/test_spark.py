@@ -172,3 +172,13 @@ def test_switch_labels_equal_brute_force(spark):
         best = min(product((0, 1), repeat=11), key=cost)
         assert [got[s, t] for t in range(11)] == list(best)
         assert len(set(best)) == 2
+
+
+@pytest.mark.parametrize("name,table,series", [("accuracy_table", "sf0.001", 40), ("hmm_fit", "sf0.001", 40), ("length_curve", "sf0.001", 30), ("length_curve", "sf0.01", 70)])
+def test_experiments_take_all_data_sets(spark, monkeypatch, name, table, series):
+    from netseg import workloads
+
+    fake = lambda rows, methods, cfg: rows.select("series_id").distinct().select("series_id", F.lit(methods[0]).alias("method"), F.lit(1.0).alias("macro_f1"), F.lit(1.0).alias("accuracy"), F.lit(1).alias("found"), F.lit(1).alias("truth"))
+    monkeypatch.setattr(workloads, "accuracy_grid", fake)
+    rows = registry.QUERIES[name](spark, f"/root/testdata/{table}").collect()
+    assert sum(r.datasets if "datasets" in r else 1 for r in rows) == series
