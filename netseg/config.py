@@ -10,7 +10,8 @@ class NetsegConfig:
     """All knobs of segmentation and clustering.
 
     ``lam`` and ``beta`` are in the units of the total likelihood (``total``)
-    or are multiplied by the number of observations (``per_sample``).
+    or are multiplied by the number of observations (``per_sample``).  ``mode``
+    is ``exact`` (a series is searched as a whole) or ``blocked``.
     """
 
     init_interval: int = 5
@@ -39,7 +40,6 @@ class NetsegConfig:
     em_max_iter: int = 50
     mode: str = "exact"
     block_segments: int = 4096
-    driver_moment_budget: int = 256 << 20
 
     @classmethod
     def printed(cls, **changes) -> NetsegConfig:

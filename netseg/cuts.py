@@ -12,13 +12,13 @@ import numpy as np
 
 from . import mdl
 from .config import NetsegConfig
-from .solvers import glasso, tv_glasso
+from .solvers import tv_glasso
 
 
 def _networks(n: np.ndarray, sxx: np.ndarray, cfg: NetsegConfig) -> np.ndarray:
     s = sxx / np.maximum(n, 1)[:, None, None]
     beta = cfg.beta if cfg.solver == "tv" else 0.0
-    return tv_glasso(s, n, cfg.lam, beta, cfg.psi, abs_tol=cfg.abs_tol, rel_tol=cfg.rel_tol, max_iter=cfg.max_admm, rho=cfg.rho)
+    return tv_glasso(s, n, cfg.lam, beta, cfg.psi, scaling=cfg.lambda_scaling, abs_tol=cfg.abs_tol, rel_tol=cfg.rel_tol, max_iter=cfg.max_admm, rho=cfg.rho)
 
 
 def _own_costs(n: np.ndarray, sxx: np.ndarray, cfg: NetsegConfig) -> np.ndarray:
@@ -84,23 +84,22 @@ def search(n: np.ndarray, sxx: np.ndarray, cfg: NetsegConfig) -> tuple[np.ndarra
 
 
 def search_blocked(n: np.ndarray, sxx: np.ndarray, cfg: NetsegConfig) -> tuple[np.ndarray, int]:
-    """Search inside blocks of ``block_segments`` first, then on what is left, until one block is."""
-    first, rounds = np.arange(len(n)), 0
-    while len(first) > cfg.block_segments:
-        ends = np.append(first[1:], len(n))
+    """Search inside blocks of ``block_segments``, which move by half a block each time, until neither position merges anything."""
+    first, rounds, still, shift = np.arange(len(n)), 0, 0, 0
+    while still < 2:
         sums = (np.add.reduceat(n, first), np.add.reduceat(sxx, first, axis=0))
+        borders = np.unique(np.clip(np.arange(-shift, len(first) + cfg.block_segments, cfg.block_segments), 0, len(first)))
         kept = []
-        for a in range(0, len(first), cfg.block_segments):
-            part = slice(a, a + cfg.block_segments)
-            own, r = search(sums[0][part], sums[1][part], cfg)
-            kept.append(first[part][own])
+        for a, b in zip(borders, borders[1:]):
+            own, r = search(sums[0][a:b], sums[1][a:b], cfg)
+            kept.append(first[a:b][own])
             rounds += r
-        merged = np.concatenate(kept)
-        if len(merged) == len(first):
-            return first, rounds
-        first = merged
-    starts, r = search(np.add.reduceat(n, first), np.add.reduceat(sxx, first, axis=0), cfg)
-    return first[starts], rounds + r
+        merged = np.concatenate(kept) if kept else first
+        if len(borders) <= 2 and not shift:
+            return merged, rounds  # one block: the search itself ended
+        still = still + 1 if len(merged) == len(first) else 0
+        first, shift = merged, cfg.block_segments // 2 - shift
+    return first, rounds
 
 
 def change_scores(n: np.ndarray, sxx: np.ndarray, cfg: NetsegConfig) -> np.ndarray:
@@ -108,6 +107,3 @@ def change_scores(n: np.ndarray, sxx: np.ndarray, cfg: NetsegConfig) -> np.ndarr
     theta = _networks(np.asarray(n, dtype=np.float64), np.asarray(sxx, dtype=np.float64), cfg)
     return np.concatenate([[0.0], np.sqrt(((theta[1:] - theta[:-1]) ** 2).sum((1, 2)))])
 
-
-def static_networks(n: np.ndarray, sxx: np.ndarray, cfg: NetsegConfig) -> np.ndarray:
-    return glasso(sxx / np.maximum(n, 1)[:, None, None], n, cfg.lam)

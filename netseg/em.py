@@ -41,7 +41,7 @@ def _refit(n: np.ndarray, sxx: np.ndarray, labels: np.ndarray, k: int, cfg: Nets
 
 def initialise(n: np.ndarray, sxx: np.ndarray, k: int, cfg: NetsegConfig, rng: np.random.Generator | None) -> np.ndarray:
     """k starting networks by farthest-first on likelihood regret; with ``rng`` the choices are random in proportion to it."""
-    own = glasso(sxx / np.maximum(n, 1)[:, None, None], n, cfg.lam, abs_tol=1e-3, rel_tol=1e-2, max_iter=100)
+    own = glasso(sxx / np.maximum(n, 1)[:, None, None], n, cfg.lam, scaling=cfg.lambda_scaling, abs_tol=1e-3, rel_tol=1e-2, max_iter=100)
     best = mdl.log_likelihood(n, sxx / np.maximum(n, 1)[:, None, None], own)
     first = int(np.argmax(n)) if rng is None else int(rng.choice(len(n), p=n / n.sum()))
     chosen = [first]
@@ -76,7 +76,8 @@ def _run(n: np.ndarray, sxx: np.ndarray, theta: np.ndarray, cfg: NetsegConfig) -
         if (size == 0).any():
             return None
         off = np.abs(theta).sum((1, 2)) - np.abs(np.einsum("kii->ki", theta)).sum(1)
-        objective.append(float(-scores(n, sxx, theta)[np.arange(len(n)), labels].sum() + cfg.lam * off.sum()))
+        lam = cfg.lam * (size if cfg.lambda_scaling == "per_sample" else np.ones(k))
+        objective.append(float(-scores(n, sxx, theta)[np.arange(len(n)), labels].sum() + (lam * off).sum()))
     ll = np.bincount(labels, scores(n, sxx, theta)[np.arange(len(n)), labels], minlength=k)
     model, data = mdl.total_cost(theta, size, ll, cfg)
     return Clustering(labels, theta, size, model, data, objective)

@@ -47,9 +47,12 @@ def log_likelihood(n: Column, sxx: str, theta: str, logdet: Column, p: int) -> C
     return n * logdet - packed_trace(sxx, theta, p)
 
 
-def network_2d(n: Column, s11: Column, s12: Column, s22: Column, lam: float) -> dict[str, Column]:
-    """Graphical lasso of two variables in closed form, from sums of products: t11, t12, t22, logdet, nnz, ll."""
-    a, b = s11 / n, s22 / n
+def network_2d(n: Column, s11: Column, s12: Column, s22: Column, lam: float, floor: float = 1e-9) -> dict[str, Column]:
+    """Graphical lasso of two variables in closed form, from sums of products: t11, t12, t22, logdet, nnz, ll.
+
+    Variances are at least ``floor``, so a column of zeros has a network too.
+    """
+    a, b = F.greatest(s11 / n, F.lit(floor)), F.greatest(s22 / n, F.lit(floor))
     w = soft_threshold(s12 / n, F.lit(float(lam)) / n)
     det = a * b - w * w
     t11, t22, t12 = b / det, a / det, -w / det

@@ -1,9 +1,9 @@
 """The clusterer on Spark: moments once, cut search in parallel tasks, clusters by hard EM.
 
 Many series: each is a group of moment rows (not raw rows) and is fitted in one
-task.  One huge series: blocks of bounded size are searched in parallel and the
-survivors are searched again until one block is left; EM then runs on the
-segments as a DataFrame, with only the k matrices on the driver.
+task.  One huge series (mode ``blocked``): blocks of bounded size are searched
+in parallel, again and again with moved borders, until nothing merges; EM then
+runs on the segments as a DataFrame, with only the k matrices on the driver.
 """
 
 from __future__ import annotations
@@ -12,7 +12,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .. import cuts, em
@@ -20,7 +20,7 @@ from ..config import NetsegConfig
 from ..packed import pack, unpack
 from ..schema import FITTED, MOMENT
 from .frames_em import select_k as select_k_frames
-from .moments import segment_moments, summed
+from .moments import segment_moments
 
 
 @dataclass(frozen=True)
@@ -53,7 +53,8 @@ def _fit_series(cfg: NetsegConfig):
     def fit(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("t_start", ignore_index=True)
         n, sxx = _arrays(pdf)
-        first, rounds = cuts.search(n, sxx, cfg) if cfg.cut_search else (np.arange(len(n)), 0)
+        by = cuts.search_blocked if cfg.mode == "blocked" else cuts.search
+        first, rounds = by(n, sxx, cfg) if cfg.cut_search else (np.arange(len(n)), 0)
         size, total = np.add.reduceat(n, first), np.add.reduceat(sxx, first, axis=0)
         best, _ = em.select_k(size, total, cfg)
         last = np.append(first[1:], len(n)) - 1
@@ -85,11 +86,26 @@ def fit(bundles: DataFrame, p: int, cfg: NetsegConfig) -> NetsegResult:
     return fit_moments(segment_moments(bundles, p, cfg.init_interval), cfg)
 
 
+def _blocks(moments: DataFrame, size: int, shift: int) -> DataFrame:
+    """``moments`` with block: runs of ``size`` segments of a series, by their order in time, moved by ``shift``.
+
+    Segments are counted in ranges of their number first, so that no task sorts a whole series.
+    """
+    rows = moments.withColumn("range", F.floor(F.col("seg_id") / size).cast("long"))
+    before = Window.partitionBy("series_id").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    ranges = rows.groupBy("series_id", "range").agg(F.count(F.lit(1)).alias("many")).withColumn("before", F.coalesce(F.sum("many").over(before), F.lit(0)))
+    nth = F.row_number().over(Window.partitionBy("series_id", "range").orderBy("seg_id"))
+    rows = rows.join(ranges.drop("many"), ["series_id", "range"]).withColumn("rank", F.col("before") + nth - 1)
+    return rows.withColumn("block", F.floor((F.col("rank") + shift) / size).cast("long")).drop("range", "before", "rank")
+
+
 def search_frames(moments: DataFrame, p: int, cfg: NetsegConfig) -> DataFrame:
-    """MOMENT rows of the final segments, for series of any length.
+    """MOMENT rows of the final segments of each series.
 
-    Blocks hold at most ``block_segments`` segments, so a task is bounded; each
-    level renumbers the survivors by a window over one series' segment ids only.
+    Mode ``exact`` searches a series in one task.  Mode ``blocked`` is for
+    series of any length: tasks search blocks of ``block_segments`` segments,
+    which move by half a block each time, until neither position merges
+    anything, and so no cut of the result owes itself to the border of a block.
     """
     def search_block(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("t_start", ignore_index=True)
@@ -109,17 +125,18 @@ def search_frames(moments: DataFrame, p: int, cfg: NetsegConfig) -> DataFrame:
             }
         )
 
-    span = cfg.block_segments
-    while True:
-        sizes = moments.groupBy("series_id").agg(F.count(F.lit(1)).alias("m"), F.max("seg_id").alias("last"), F.min("seg_id").alias("low"))
-        top = sizes.agg(F.max("m").alias("m"), F.max(F.col("last") - F.col("low")).alias("reach")).first()
-        single = top.m is None or top.m <= cfg.block_segments
-        block = F.lit(0).cast("long") if single else F.floor(F.col("seg_id") / span).cast("long")
-        searched = moments.withColumn("block", block).groupBy("series_id", "block").applyInPandas(search_block, MOMENT).persist()
-        if single:
-            return searched
-        after = searched.count()
-        moments, span = searched, span * max(2, cfg.block_segments // max(1, after * span // max(1, top.reach)))
+    if cfg.mode != "blocked":
+        return moments.groupBy("series_id").applyInPandas(search_block, MOMENT)
+    have, still, shift = moments.count(), 0, 0
+    held = None
+    while still < 2:
+        found = _blocks(moments, cfg.block_segments, shift).groupBy("series_id", "block").applyInPandas(search_block, MOMENT).persist()
+        left = found.count()
+        if held is not None:
+            held.unpersist()
+        still = still + 1 if left == have else 0
+        moments, held, have, shift = found, found, left, cfg.block_segments // 2 - shift
+    return moments
 
 
 def fit_shared(moments: DataFrame, p: int, cfg: NetsegConfig) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -127,9 +144,3 @@ def fit_shared(moments: DataFrame, p: int, cfg: NetsegConfig) -> tuple[DataFrame
     segments = search_frames(moments, p, cfg) if cfg.cut_search else moments
     return select_k_frames(segments, p, cfg)
 
-
-def merged_moments(moments: DataFrame, fitted: DataFrame, p: int) -> DataFrame:
-    """Moments of each cluster, from the initial segments' moments by a join on time."""
-    spans = fitted.select("series_id", F.col("t_start").alias("a"), F.col("t_end").alias("b"), "cluster")
-    joined = moments.join(spans, (moments["series_id"] == spans["series_id"]) & (F.col("t_start") >= F.col("a")) & (F.col("t_start") < F.col("b"))).select(moments["*"], "cluster")
-    return summed(joined, ["series_id", "cluster"], p)

@@ -404,7 +404,7 @@ def many_series(spark, d):
 def shared_models_fit(spark, d):
     """One model set over several series, blocked search and EM on DataFrames."""
     b = planted(event_ordinals(spark, d), SEQUENCES["121"], reps=2, name="121").drop("label")
-    return clusterer.fit_shared(moments.segment_moments(b, 5, 5), 5, NetsegConfig.calibrated(block_segments=32, k_max=4))[0]
+    return clusterer.fit_shared(moments.segment_moments(b, 5, 5), 5, NetsegConfig.calibrated(mode="blocked", block_segments=32))[0]
 
 
 # streams

@@ -8,6 +8,9 @@ each off-diagonal entry, the dual threshold of an entry is lam / n.
 
 from __future__ import annotations
 
+import warnings
+from dataclasses import dataclass
+
 import numpy as np
 
 
@@ -114,7 +117,7 @@ def _block_averaged(x: np.ndarray, blocks: int) -> np.ndarray:
     return out.transpose(0, 1, 3, 2, 4).reshape(m, size, size)
 
 
-def _ball(v: np.ndarray, radius: float) -> np.ndarray:
+def _ball(v: np.ndarray, radius) -> np.ndarray:
     """Columns of v (..., p, p) projected on the l1 ball."""
     a = np.sort(np.abs(v), axis=-2)[..., ::-1, :]
     sums = np.cumsum(a, axis=-2) - radius
@@ -125,7 +128,7 @@ def _ball(v: np.ndarray, radius: float) -> np.ndarray:
     return np.where(inside, v, soft(v, np.maximum(level, 0)))
 
 
-def prox_change(x: np.ndarray, kappa: float, psi: str) -> np.ndarray:
+def prox_change(x: np.ndarray, kappa, psi: str) -> np.ndarray:
     """argmin psi(d) * kappa + 1/2 ||d - x||^2 for the change between neighbours.
 
     l1: few entries change; l2: all edges of few nodes change; laplacian: smooth
@@ -157,34 +160,90 @@ def _node_fit(a: np.ndarray, x: np.ndarray) -> np.ndarray:
     return a + 2 * (x - a - a.swapaxes(-1, -2)) / 5
 
 
-def tv_glasso(s: np.ndarray, n: np.ndarray, lam: float, beta: float, psi: str = "l1", *, abs_tol: float = 1e-4, rel_tol: float = 1e-3, max_iter: int = 300, rho: float = 1.0) -> np.ndarray:
+class NotConverged(UserWarning):
+    """A solver stopped at its limit of iterations."""
+
+
+@dataclass(frozen=True)
+class Chain:
+    """The networks along a chain and how the solver ended: iterations, and the residuals against what they may be."""
+
+    theta: np.ndarray
+    iterations: int
+    primal: float
+    dual: float
+    converged: bool
+
+
+def components_of(s: np.ndarray, threshold: float) -> np.ndarray:
+    """The block of each variable: variables are in one if a path of entries above the threshold joins them."""
+    near = np.abs(s) > threshold
+    np.fill_diagonal(near, True)
+    label = np.arange(len(s))
+    while True:
+        low = np.where(near, label[None, :], len(s)).min(axis=1)
+        low = low[low]
+        if np.array_equal(low, label):
+            return label
+        label = low
+
+
+def screened_glasso(s: np.ndarray, n: float, lam: float, *, scaling: str = "total", **limits) -> tuple[np.ndarray, np.ndarray]:
+    """(network, block of each variable) of one covariance, solved block by block.
+
+    Variables that no entry above the threshold joins are independent in the
+    solution, so blocks are solved apart, with the same result as the whole: a
+    block of one is the inverse of its variance, blocks of one size are solved
+    as one stack.
+    """
+    s = np.asarray(s, dtype=np.float64)
+    label = components_of(s, lam if scaling == "per_sample" else lam / max(n, 1.0))
+    out = np.zeros_like(s)
+    sizes: dict[int, list[np.ndarray]] = {}
+    for block in np.unique(label):
+        members = np.flatnonzero(label == block)
+        sizes.setdefault(len(members), []).append(members)
+    for blocks in sizes.values():
+        stack = np.stack([s[np.ix_(b, b)] for b in blocks])
+        for b, theta in zip(blocks, glasso(stack, np.full(len(blocks), float(n)), lam, scaling=scaling, **limits)):
+            out[np.ix_(b, b)] = theta
+    return out, label
+
+
+def tv_chain(s: np.ndarray, n: np.ndarray, lam: float, beta: float, psi: str = "l1", *, scaling: str = "total", abs_tol: float = 1e-4, rel_tol: float = 1e-3, max_iter: int = 300, rho: float = 1.0) -> Chain:
     """Graphical lasso along a chain of m segments, with beta * psi on the change between neighbours.
 
     Copies of each matrix meet in consensus: one for sparsity, one for either
-    neighbour.  beta = 0 gives m separate problems.
+    neighbour.  beta = 0 gives m separate problems.  The chain is solved in
+    units of its mean variance, so data in other units give the same networks
+    in these units, and the step size follows the residuals.  With ``per_sample``
+    lam is multiplied by the observations of a segment, beta by the mean of its pair.
     """
     s, n = np.asarray(s, dtype=np.float64), np.maximum(np.asarray(n, dtype=np.float64), 1.0)
     m, p, _ = s.shape
     if m == 1 or beta == 0 or p == 1:
-        return glasso(s, n, lam, abs_tol=abs_tol, rel_tol=rel_tol, max_iter=max_iter)
+        return Chain(glasso(s, n, lam, scaling=scaling, abs_tol=abs_tol, rel_tol=rel_tol, max_iter=max_iter), 0, 0.0, 0.0, True)
+    z0 = glasso(s, n, lam, scaling=scaling, abs_tol=1e-2, rel_tol=1e-2, max_iter=50)
+    unit = max(float(np.einsum("mii->m", s).mean()) / p, 1e-12)
+    s, z0 = s / unit, z0 * unit
+    each, between = (lam * n, beta * (n[:-1] + n[1:]) / 2) if scaling == "per_sample" else (np.full(m, float(lam)), np.full(m - 1, float(beta)))
+    each, between = each[:, None, None] / unit, between[:, None, None] / unit ** (2 if psi == "laplacian" else 1)
     r = rho * float(np.median(n)) / 4
-    z0 = glasso(s, n, lam, abs_tol=1e-2, rel_tol=1e-2, max_iter=50)
     u0 = np.zeros_like(s)
     left, right = z0[:-1].copy(), z0[1:].copy()  # copies for each pair of neighbours
     ul, ur = np.zeros_like(left), np.zeros_like(right)
     copies = np.full(m, 3.0)
     copies[[0, -1]] = 2.0
-    kappa = 2 * beta / r
-    theta = z0
-    for _ in range(max_iter):
+    theta, gap, change, done, count = z0, np.inf, np.inf, False, 0
+    for count in range(1, max_iter + 1):
         target = z0 - u0
         target[:-1] += left - ul
         target[1:] += right - ur
         target /= copies[:, None, None]
         theta = _likelihood_step(s, (target + target.swapaxes(1, 2)) / 2, r * copies / n)
-        new0 = _soft_off_diagonal(theta + u0, lam / r)
+        new0 = _soft_off_diagonal(theta + u0, each / r)
         a, b = theta[:-1] + ul, theta[1:] + ur
-        d = prox_change(b - a, kappa, psi)
+        d = prox_change(b - a, 2 * between / r, psi)
         new_left, new_right = (a + b - d) / 2, (a + b + d) / 2
         change = r * np.sqrt(((new0 - z0) ** 2).sum() + ((new_left - left) ** 2).sum() + ((new_right - right) ** 2).sum())
         z0, left, right = new0, new_left, new_right
@@ -195,6 +254,21 @@ def tv_glasso(s: np.ndarray, n: np.ndarray, lam: float, beta: float, psi: str =
         gap = np.sqrt((e0**2).sum() + (el**2).sum() + (er**2).sum())
         size = np.sqrt(3 * max((theta**2).sum(), (z0**2).sum()))
         scale = np.sqrt((u0**2).sum() + (ul**2).sum() + (ur**2).sum()) * r
-        if gap <= abs_tol * p * np.sqrt(3 * m) + rel_tol * size and change <= abs_tol * p * np.sqrt(3 * m) + rel_tol * scale:
+        floor = abs_tol * p * np.sqrt(3 * m)
+        done = gap <= floor + rel_tol * size and change <= floor + rel_tol * scale
+        if done:
             break
-    return _positive(z0, theta)
+        if count % 10 == 0:  # relative residuals decide, so that no unit matters
+            primal, dual = gap / max(size, 1e-300), change / max(scale, 1e-300)
+            factor = 2.0 if primal > 5 * dual else 0.5 if dual > 5 * primal else 1.0
+            r *= factor
+            u0, ul, ur = u0 / factor, ul / factor, ur / factor
+    return Chain(_positive(z0, theta) / unit, count, float(gap), float(change), bool(done))
+
+
+def tv_glasso(s: np.ndarray, n: np.ndarray, lam: float, beta: float, psi: str = "l1", **limits) -> np.ndarray:
+    """The networks of ``tv_chain``; warns where it stopped at its limit."""
+    found = tv_chain(s, n, lam, beta, psi, **limits)
+    if not found.converged:
+        warnings.warn(f"the chain stopped after {found.iterations} iterations with residuals {found.primal:.2g} and {found.dual:.2g}", NotConverged, stacklevel=2)
+    return found.theta

@@ -4,7 +4,7 @@ import pytest
 from netseg import cuts, em, mdl, metrics, synth
 from netseg.config import NetsegConfig
 from netseg.packed import pack, unpack
-from netseg.solvers import closed_form_2d, glasso, prox_change, soft, tv_glasso
+from netseg.solvers import NotConverged, closed_form_2d, glasso, prox_change, screened_glasso, soft, tv_chain, tv_glasso
 
 RNG = np.random.default_rng(3)
 
@@ -186,3 +186,88 @@ def test_degenerate_inputs():
     flat[:, 0, 0] = 5.0
     best, _ = em.select_k(np.full(4, 5.0), flat, cfg)
     assert len(best.sizes) >= 1 and np.isfinite(best.theta).all()
+
+
+def chain_objective(theta, s, n, lam, beta, psi):
+    off = np.abs(theta).sum((1, 2)) - np.abs(np.einsum("mii->mi", theta)).sum(1)
+    d = theta[1:] - theta[:-1]
+    price = {
+        "l1": lambda x: np.abs(x).sum(),
+        "l2": lambda x: np.sqrt((x**2).sum(-2)).sum(),
+        "laplacian": lambda x: (x**2).sum(),
+        "linf": lambda x: np.abs(x).max(-2).sum(),
+    }[psi]
+    return float((n * (np.einsum("mij,mji->m", s, theta) - np.linalg.slogdet(theta)[1])).sum() + lam * off.sum() + beta * price(d))
+
+
+@pytest.mark.parametrize("psi", ["l1", "l2", "laplacian", "linf", "node"])
+def test_chain_does_not_depend_on_units(psi):
+    s, n = covariances(6, 3, 40)
+    one = tv_chain(s, n, 3.0, 4.0, psi, abs_tol=1e-6, rel_tol=1e-5, max_iter=5000)
+    two = tv_chain(s * 1e4, n, 3e4, 4.0 * 1e4 ** (2 if psi == "laplacian" else 1), psi, abs_tol=1e-6, rel_tol=1e-5, max_iter=5000)
+    assert one.converged and two.converged and 0 < one.iterations < 5000
+    assert np.allclose(two.theta * 1e4, one.theta, rtol=1e-3, atol=1e-4)
+
+
+@pytest.mark.parametrize("psi", ["l1", "l2", "laplacian", "linf"])
+def test_chain_is_optimal(psi):
+    """No small change of the solution has a lower objective."""
+    s, n = covariances(4, 3, 40)
+    theta = tv_chain(s, n, 3.0, 4.0, psi, abs_tol=1e-8, rel_tol=1e-8, max_iter=20000).theta
+    best = chain_objective(theta, s, n, 3.0, 4.0, psi)
+    rng = np.random.default_rng(2)
+    for size in (1e-1, 1e-2, 1e-3):
+        for _ in range(100):
+            d = rng.normal(size=theta.shape) * size * np.abs(theta).max()
+            if rng.random() < 0.5:
+                d[:] = d[0]  # all networks together
+            t = theta + d + d.swapaxes(1, 2)
+            if (np.linalg.eigvalsh(t)[:, 0] > 0).all():
+                assert chain_objective(t, s, n, 3.0, 4.0, psi) >= best - 1e-4 * abs(best)
+
+
+def test_chain_says_where_it_stopped():
+    s, n = covariances(6, 3, 40)
+    stopped = tv_chain(s, n, 3.0, 4.0, max_iter=2)
+    assert not stopped.converged and stopped.iterations == 2 and stopped.primal > 0
+    with pytest.warns(NotConverged):
+        tv_glasso(s, n, 3.0, 4.0, max_iter=2)
+
+
+def test_penalty_per_sample():
+    """Per sample, lam is times the observations: the same chain with equal segments, another one with unequal ones, and other cuts."""
+    s, n = covariances(5, 3, 40)
+    tight = {"abs_tol": 1e-6, "rel_tol": 1e-5, "max_iter": 5000}
+    assert np.allclose(tv_glasso(s, n, 0.1, 0.1, scaling="per_sample", **tight), tv_glasso(s, n, 4.0, 4.0, **tight), atol=1e-3)
+    n[0] = 400
+    assert not np.allclose(tv_glasso(s, n, 0.1, 0.1, scaling="per_sample", **tight), tv_glasso(s, n, 4.0, 4.0, **tight), atol=1e-2)
+    x = RNG.normal(size=(300, 5)) * np.where(np.arange(300) < 150, 1.0, 2.0)[:, None]
+    sxx = np.einsum("mti,mtj->mij", x.reshape(60, 5, 5), x.reshape(60, 5, 5))
+    total, own = (cuts.search(np.full(60, 5.0), sxx, NetsegConfig.calibrated(lambda_scaling=how, lam=4.0))[0] for how in ("total", "per_sample"))
+    assert len(total) != len(own) or not np.array_equal(total, own)
+
+
+def test_screening_gives_the_whole_solution():
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(400, 9))
+    x[:, 1] += x[:, 0]
+    x[:, 4] += 0.8 * x[:, 3]
+    x[:, 5] += 0.8 * x[:, 4]
+    s = x.T @ x / 400
+    lam = 0.25 * 400
+    theta, label = screened_glasso(s, 400, lam, abs_tol=1e-9, rel_tol=1e-9, max_iter=5000)
+    assert label[0] == label[1] and label[3] == label[4] == label[5] and len(set(label)) == 6
+    whole = glasso(s[None], np.array([400.0]), lam, abs_tol=1e-9, rel_tol=1e-9, max_iter=5000)[0]
+    assert np.allclose(theta, whole, atol=1e-4)
+
+
+def test_blocked_search_has_no_borders():
+    """One regime over many blocks ends as one segment; two regimes keep the cut between them."""
+    rng = np.random.default_rng(6)
+    a = rng.normal(size=(400, 2)) @ np.array([[1.0, 0.9], [0.0, 0.4]])
+    b = rng.normal(size=(400, 2)) @ np.array([[1.0, -0.9], [0.0, 0.4]])
+    x = np.concatenate([a, b]).reshape(160, 5, 2)
+    sxx, n = np.einsum("mti,mtj->mij", x, x), np.full(160, 5.0)
+    cfg = NetsegConfig.calibrated(solver="static", block_segments=8)
+    first, rounds = cuts.search_blocked(n, sxx, cfg)
+    assert rounds and len(first) <= 4 and min(abs(first - 80)) <= 2

@@ -9,8 +9,10 @@ from pyspark.sql import functions as F
 import __spark_entry__ as entry
 from netseg import cuts, em, registry
 from netseg.config import NetsegConfig
+from netseg.functions.expressions import network_2d
 from netseg.operators import bundles, clusterer, frames_em, moments
 from netseg.packed import unpack
+from netseg.solvers import glasso
 from netseg.sources import tables
 from netseg.synth import SEQUENCES, event_ordinals, numpy_planted, planted
 
@@ -182,3 +184,26 @@ def test_experiments_take_all_data_sets(spark, monkeypatch, name, table, series)
     monkeypatch.setattr(workloads, "accuracy_grid", fake)
     rows = registry.QUERIES[name](spark, f"/root/testdata/{table}").collect()
     assert sum(r.datasets if "datasets" in r else 1 for r in rows) == series
+
+
+def test_a_constant_column_has_a_network(spark):
+    df = spark.createDataFrame([(10, 0.0, 0.0, 12.0), (10, 5.0, 1.0, 12.0)], "n int, s11 double, s12 double, s22 double")
+    got = df.select(*[c.alias(k) for k, c in network_2d(F.col("n"), F.col("s11"), F.col("s12"), F.col("s22"), 4.0).items()]).collect()
+    theta = glasso(np.array([[[0.0, 0.0], [0.0, 1.2]], [[0.5, 0.1], [0.1, 1.2]]]), np.array([10.0, 10.0]), 4.0)
+    for r, t in zip(got, theta):
+        assert np.allclose([r.t11, r.t12, r.t22], [t[0, 0], t[0, 1], t[1, 1]])
+
+
+def test_both_em_back_ends_agree(spark, sf_dir):
+    """The same clusters, number of clusters and cost from NumPy and from DataFrames."""
+    b = planted(event_ordinals(spark, sf_dir), SEQUENCES["121"], reps=1).drop("label")
+    m = moments.segment_moments(b, 5, 20).orderBy("t_start").toPandas()
+    cfg = NetsegConfig.calibrated()
+    best, tried = em.select_k(m["n"].to_numpy(dtype=float), unpack(np.array(m["sxx"].tolist())), cfg)
+    found, models, costs = frames_em.select_k(spark.createDataFrame(m), 5, cfg)
+    costs = {r.k: r.total_cost for r in costs.collect()}
+    assert models.count() == len(best.sizes)
+    k = len(best.sizes)
+    assert abs(costs[k] - best.cost) < 0.02 * abs(best.cost)
+    labels = [r.cluster for r in found.orderBy("t_start").collect()]
+    assert len(set(zip(labels, best.labels.tolist()))) == k
