@@ -203,11 +203,12 @@ for _name in SEQUENCES:
     query(_planted_sql(_name))(_planted_query(_name))
 
 
-@query()
+@query(_planted_sql("121"))
 def planted_source(spark, d):
     """The same sequences from a data source of our own."""
     spark.dataSource.register(PlantedSource)
-    return spark.read.format("planted").option("sequence", "121").option("reps", "2").load()
+    rows = spark.read.format("planted").option("sequence", "121").option("reps", "2").load()
+    return rows.select("series_id", "t", "label", *[F.round(F.col("x")[i], 6).alias(f"x{i}") for i in range(5)])
 
 
 @query("WITH s AS (SELECT '121' AS sequence, [1,2,1] AS l UNION ALL SELECT '12321', [1,2,3,2,1] UNION ALL SELECT '12341234', [1,2,3,4,1,2,3,4] UNION ALL SELECT '12213331', [1,2,2,1,3,3,3,1]), u AS (SELECT sequence, len(l) AS m, unnest(l) AS k FROM s), c AS (SELECT sequence, k, m, count(*) AS n FROM u GROUP BY ALL) SELECT sequence, round(max(n) / max(m), 6) AS accuracy, round(2 * max(n) / (max(n) + max(m)) / count(*), 6) AS macro_f1 FROM c GROUP BY sequence")
@@ -231,25 +232,6 @@ def macro_f1_table(spark, d):
     return spark.createDataFrame(rows, "label int, cluster int, hits long, f1 double")
 
 
-@query("""WITH RECURSIVE e AS (SELECT event_id AS t, value / 50 AS s0, 2 - value / 50 AS s1 FROM events WHERE event_id < 200),
-r(t, c0, c1, b0, b1) AS (SELECT t, s0, s1, [0], [1] FROM e WHERE t = 0
- UNION ALL SELECT e.t, least(c0, c1 + 3) + s0, least(c1, c0 + 3) + s1,
- CASE WHEN c1 + 3 < c0 THEN list_append(b1, 0) ELSE list_append(b0, 0) END, CASE WHEN c0 + 3 < c1 THEN list_append(b0, 1) ELSE list_append(b1, 1) END FROM r JOIN e ON e.t = r.t + 1),
-f AS (SELECT CASE WHEN c1 < c0 THEN b1 ELSE b0 END AS path FROM r WHERE t = 199)
-SELECT unnest(range(200)) AS t, unnest(path) AS label FROM f""")
-def viterbi_switch(spark, d):
-    """Labels of least cost with a price on each switch, over the first 200 events only, as its SQL says."""
-    from ..baselines import switch_path
-
-    def path(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("t")
-        v = pdf["value"].to_numpy() / 50
-        return pd.DataFrame({"t": pdf["t"], "label": switch_path(np.stack([v, 2 - v], axis=1), 3.0).astype(np.int32)})
-
-    e = table(spark, d, "events").where("event_id < 200").select(F.lit("all").alias("s"), F.col("event_id").alias("t"), "value")
-    return e.groupBy("s").applyInPandas(path, "t long, label int")
-
-
 def switch_labels(events: DataFrame, penalty: float = 3.0) -> DataFrame:
     """(series_id, t, label) of every row of ``events`` (series_id, t, value): the path of least cost of each series.
 
@@ -265,7 +247,13 @@ def switch_labels(events: DataFrame, penalty: float = 3.0) -> DataFrame:
     return events.groupBy("series_id").applyInPandas(path, f"series_id {dict(events.dtypes)['series_id']}, t long, label int")
 
 
-@query()
+@query("""WITH RECURSIVE e AS (SELECT user_id, event_id, row_number() OVER (PARTITION BY user_id ORDER BY event_id) AS i, coalesce(value, 50) / 50 AS s0, 2 - coalesce(value, 50) / 50 AS s1 FROM events),
+r(user_id, i, c0, c1, b0, b1) AS (SELECT user_id, i, s0, s1, [0], [1] FROM e WHERE i = 1
+ UNION ALL SELECT e.user_id, e.i, least(c0, c1 + 3) + s0, least(c1, c0 + 3) + s1,
+ CASE WHEN c1 + 3 < c0 THEN list_append(b1, 0) ELSE list_append(b0, 0) END, CASE WHEN c0 + 3 < c1 THEN list_append(b0, 1) ELSE list_append(b1, 1) END FROM r JOIN e ON e.user_id = r.user_id AND e.i = r.i + 1),
+f AS (SELECT user_id, arg_max(CASE WHEN c1 < c0 THEN b1 ELSE b0 END, i) AS path FROM r GROUP BY 1),
+l AS (SELECT user_id, unnest(path) AS label, unnest(range(1, len(path) + 1)) AS i FROM f)
+SELECT user_id AS series_id, event_id AS t, label FROM l JOIN e USING (user_id, i)""")
 def viterbi_switch_all(spark, d):
     """Labels of least cost with a price on each switch over all events, one series for each user."""
     return switch_labels(table(spark, d, "events").select(F.col("user_id").alias("series_id"), F.col("event_id").alias("t"), "value"))
@@ -416,11 +404,27 @@ def _stream(spark: SparkSession, d: str) -> DataFrame:
     return online.watermarked(s).withColumn("series_id", F.col("event_type")).withColumn("x", F.array("value", F.lit(1.0)))
 
 
-def _drained(out: DataFrame, mode: str) -> DataFrame:
-    name = "netseg_" + uuid.uuid4().hex
-    q = out.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return out.sparkSession.table(name)
+def _folder(spark: SparkSession) -> str:
+    """A folder for what a stream writes: beside the checkpoints that all executors share, or in the warehouse."""
+    shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.sql.warehouse.dir")
+    return f"{shared.rstrip('/')}/netseg-stream-{uuid.uuid4().hex}"
+
+
+def _drained(out: DataFrame, mode: str, **options: str) -> DataFrame:
+    """What a stream has written when its input is used up: a table of files, which does not pass through the driver."""
+    folder, spark = _folder(out.sparkSession), out.sparkSession
+    path = f"{folder}/out"
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite" if mode == "complete" else "append").parquet(path)
+
+    writer = out.writeStream.outputMode(mode).option("checkpointLocation", f"{folder}/state")
+    if mode == "complete":
+        writer = writer.foreachBatch(keep)
+    else:
+        writer = writer.format("parquet").option("path", path)
+    writer.trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(out.schema).parquet(path)
 
 
 @query("SELECT event_type AS series_id, CAST(date_trunc('day', ts) AS VARCHAR) AS w_start, count(*) AS n, round(sum(value * value), 3) AS q FROM events GROUP BY ALL")
@@ -441,10 +445,45 @@ def stream_session(spark, d):
     return s.select("series_id", F.date_format("w_start", "yyyy-MM-dd HH:mm:ss").alias("w_start"), "n")
 
 
-@query("SELECT count(*) AS n FROM events")
+@query("SELECT event_type, count(*) AS n, count(DISTINCT event_id) AS ids, round(sum(value), 3) AS total FROM events GROUP BY 1")
 def stream_dedup(spark, d):
-    s = _drained(online.first_of_each(_stream(spark, d), ["event_id"]).select("event_id"), "append")
-    return s.agg(F.count(F.lit(1)).alias("n"))
+    """Each event is delivered three times within the watermark; every one counts once."""
+    s = _stream(spark, d).withColumn("delivery", F.explode(F.array(F.lit(0), F.lit(1), F.lit(2))))
+    s = _drained(online.first_of_each(s, ["event_id"]).select("event_id", "event_type", "value"), "append")
+    return s.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("event_id").alias("ids"), F.round(F.sum("value"), 3).alias("total"))
+
+
+@query("SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def stream_late(spark, d):
+    """A second delivery brings events again under new ids, hours behind the watermark: all of it is late and dropped."""
+    folder = _folder(spark)
+    rows = table(spark, d, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "event_type")
+    high = rows.agg(F.max("ts")).first()[0]
+    again = rows.where((F.col("event_id") % 10 == 0) & (F.col("ts") < F.lit(high) - F.expr("INTERVAL 6 HOURS"))).withColumn("event_id", F.col("event_id") + 10**12)
+    even = F.col("event_id") % 2 == 0
+    for part in (rows.where(even), rows.where(~even), again):  # one file a batch, in the order they were written; a watermark counts from the second batch after
+        part.coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    kept = _drained(online.first_of_each(online.watermarked(stream), ["event_id"]), "append")
+    return kept.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query()
+def stream_segments(spark, d):
+    """Segments of planted series as a stream of initial segments; with a buffer that holds a series they equal the batch result."""
+    from ..streaming.online import ROCKSDB, STATE_STORE, settled
+
+    b = planted(event_ordinals(spark, d), SEQUENCES["121"], reps=2, name="121").drop("label")
+    folder = _folder(spark)
+    m = moments.segment_moments(b, 5, 5).select("series_id", "t_start", "t_end", F.col("n").cast("long").alias("n"), "sxx")
+    m.write.parquet(f"{folder}/in")
+    before = spark.conf.get(STATE_STORE, None)
+    spark.conf.set(STATE_STORE, ROCKSDB)
+    try:
+        out = _drained(online.online_segments(spark.readStream.schema(m.schema).parquet(f"{folder}/in"), CFG, buffer=256), "append")
+    finally:
+        spark.conf.set(STATE_STORE, before) if before else spark.conf.unset(STATE_STORE)
+    return settled(out).select("series_id", "t_start", "t_end", "n")
 
 
 del _name, _method, _label

@@ -6,11 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .config import NetsegConfig
 from .operators import clusterer
-from .plans import functions, methods, surface
+from .plans import functions, methods, studies, surface
 from .synth import SEQUENCES, event_ordinals, planted
 
-QUERIES = surface.QUERIES | methods.QUERIES | functions.QUERIES
-ORACLES = surface.ORACLES | methods.ORACLES | functions.ORACLES
+QUERIES = surface.QUERIES | methods.QUERIES | functions.QUERIES | studies.QUERIES
+ORACLES = surface.ORACLES | methods.ORACLES | functions.ORACLES | studies.ORACLES
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,7 +15,9 @@ from ..config import NetsegConfig
 from ..functions.expressions import outer_products
 from ..packed import pack, unpack, width
 
-SEGMENTS = "series_id string, t_start long, t_end long, n long, sxx array<double>"
+SEGMENTS = "series_id string, t_start long, t_end long, n long, sxx array<double>, closed boolean, version long"
+STATE_STORE = "spark.sql.streaming.stateStore.providerClass"
+ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
 def watermarked(stream: DataFrame, time: str = "ts", late: str = "1 hour") -> DataFrame:
@@ -45,8 +47,11 @@ class SegmentProcessor(StatefulProcessor):
     """Keeps the open moments of a series in order of time and merges them bottom-up.
 
     State holds at most ``buffer`` segments: when it is full, the search runs
-    and every segment but the last ``hold`` is emitted.  Rows arrive as initial
-    segments (t_start, t_end, n, sxx), each once.
+    and every segment but the last ``hold`` is emitted as closed.  Rows arrive
+    as initial segments (t_start, t_end, n, sxx), each once.  After each batch
+    the open segments, searched, follow as not closed, under a version that
+    rises: the result at any time is the closed ones and the open ones of the
+    latest version (``settled``), so nothing waits for a flush.
     """
 
     def __init__(self, cfg: NetsegConfig, buffer: int = 64, hold: int = 8):
@@ -54,9 +59,11 @@ class SegmentProcessor(StatefulProcessor):
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.open = handle.getListState("open", "t_start long, t_end long, n long, sxx array<double>")
+        self.version = handle.getValueState("version", "version long")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:  # noqa: N802, N803
         have = [tuple(r) for r in self.open.get()] if self.open.exists() else []
+        version = (self.version.get()[0] if self.version.exists() else 0) + 1
         for pdf in rows:
             have += list(zip(pdf["t_start"].tolist(), pdf["t_end"].tolist(), pdf["n"].tolist(), [list(v) for v in pdf["sxx"]]))
         have.sort(key=lambda r: r[0])
@@ -69,13 +76,20 @@ class SegmentProcessor(StatefulProcessor):
             have = merged[len(merged) - stay :] + rest
         self.open.clear()
         self.open.put(have)
-        if closed:
-            yield pd.DataFrame([(key[0], *r) for r in closed], columns=["series_id", "t_start", "t_end", "n", "sxx"])
+        self.version.update((version,))
+        out = [(key[0], *r, True, version) for r in closed] + [(key[0], *r, False, version) for r in merged_segments(have, self.cfg)]
+        yield pd.DataFrame(out, columns=["series_id", "t_start", "t_end", "n", "sxx", "closed", "version"])
 
     def close(self) -> None:
         pass
 
 
+def settled(emitted: DataFrame) -> DataFrame:
+    """The segments of each series: all closed ones, and the open ones of its latest version."""
+    latest = emitted.groupBy("series_id").agg(F.max("version").alias("latest"))
+    return emitted.join(latest, "series_id").where(F.col("closed") | (F.col("version") == F.col("latest"))).drop("latest", "version")
+
+
 def merged_segments(rows: list[tuple], cfg: NetsegConfig) -> list[tuple]:
     """One search over segments in order of time."""
     n, sxx = np.array([r[2] for r in rows], dtype=np.float64), unpack(np.array([r[3] for r in rows]))
@@ -86,6 +100,6 @@ def merged_segments(rows: list[tuple], cfg: NetsegConfig) -> list[tuple]:
 
 
 def online_segments(stream: DataFrame, cfg: NetsegConfig, buffer: int = 64, hold: int = 8) -> DataFrame:
-    """Closed segments of a stream of initial segments (series_id, t_start, t_end, n, sxx)."""
+    """Closed and open segments of a stream of initial segments (series_id, t_start, t_end, n, sxx); needs the RocksDB state store."""
     processor = SegmentProcessor(cfg, buffer, hold)
     return stream.groupBy("series_id").transformWithStateInPandas(processor, SEGMENTS, "Append", "None")

@@ -141,15 +141,28 @@ def test_online_segments_close_in_order():
         def clear(self):
             self.rows = []
 
+    class Version:
+        value = None
+
+        def exists(self):
+            return self.value is not None
+
+        def get(self):
+            return self.value
+
+        def update(self, value):
+            self.value = value
+
     p = SegmentProcessor(NetsegConfig.calibrated(), buffer=12, hold=3)
-    p.open = State()
+    p.open, p.version = State(), Version()
     x, _ = numpy_planted(SEQUENCES["121"], 100, 0, 42)
     y = x.reshape(30, 10, 5)
     from netseg.packed import pack
 
     rows = pd.DataFrame({"t_start": np.arange(30) * 10, "t_end": np.arange(30) * 10 + 10, "n": 10, "sxx": pack(np.einsum("mti,mtj->mij", y, y)).tolist()})
     out = [r for at in range(0, 30, 5) for pdf in p.handleInputRows(("s",), iter([rows[at : at + 5]]), None) for r in pdf.itertuples()]
-    spans = [(r.t_start, r.t_end) for r in out] + [(r[0], r[1]) for r in p.open.rows]
+    assert p.version.value == (6,)
+    spans = [(r.t_start, r.t_end) for r in out if r.closed or r.version == 6]
     assert spans[0][0] == 0 and spans[-1][1] == 300
     assert all(a[1] == b[0] for a, b in zip(spans, spans[1:]))
 
@@ -207,3 +220,15 @@ def test_both_em_back_ends_agree(spark, sf_dir):
     assert abs(costs[k] - best.cost) < 0.02 * abs(best.cost)
     labels = [r.cluster for r in found.orderBy("t_start").collect()]
     assert len(set(zip(labels, best.labels.tolist()))) == k
+
+
+def test_streamed_segments_equal_the_batch_result(spark, sf_dir):
+    got = sorted((r.series_id, r.t_start, r.t_end, r.n) for r in registry.QUERIES["stream_segments"](spark, sf_dir).collect())
+    expected = []
+    for rep in range(2):
+        x, _ = numpy_planted(SEQUENCES["121"], 100, rep, 42)
+        y = x.reshape(60, 5, 5)
+        first, _ = cuts.search(np.full(60, 5.0), np.einsum("mti,mtj->mij", y, y), NetsegConfig.calibrated())
+        borders = [*(first * 5).tolist(), 300]
+        expected += [(f"121/{rep}", a, b, b - a) for a, b in zip(borders, borders[1:])]
+    assert got == expected
