@@ -1,22 +1,26 @@
 """Exact substring dedup by a hash-compared suffix sort.
 
-A byte goes if a 100-byte string around it also starts earlier.  Three steps
-leave few suffixes to sort, and lose none:
+A byte goes if a 100-byte string around it also starts earlier.  Hashes find
+candidates; no byte goes before bytes have been compared.
 
 1. Anchors.  Of each 100-byte string the smallest q-gram hash is its anchor, so
    equal strings have equal anchors.  Only anchors that repeat in the corpus stay.
-2. Contexts.  All strings with an anchor at p lie in the bytes around p.  If an
-   equal context (of the same anchor, by a second hash) starts earlier, all of them repeat, and only
-   the first context of each kind is looked at further.
-3. Suffix sort.  The strings of the remaining contexts with one anchor (but
-   for those whose core of some 90 bytes no other context has) are sorted as suffixes by a bottom-up mergesort.  Two suffixes are compared by
-   the length of their common extension, found by binary search over prefix
-   polynomial hashes; equal neighbours are compared byte by byte, and all but
-   the first in corpus order are marked.
-
-An anchor with very many contexts (a passage in a large part of the corpus) is
-not sorted in one task: its strings become rows keyed by two hashes, which are
-summed before the shuffle.
+2. Contexts.  All strings with an anchor at p lie in the bytes around p.  If a
+   context with the same hash starts earlier, the two are a candidate copy.
+   Neighbouring ones with one distance are joined to runs, the bytes of the
+   earlier run are brought to the later one, and equal runs go as a whole.  A
+   run that differs is a collision: all contexts with its anchors are sorted.
+3. Suffix sort.  The first context of each kind is sorted with the other kinds
+   of its anchor: the strings in them (but for those whose core of some 90 bytes
+   no other context has) as suffixes, by a bottom-up mergesort.  Two suffixes
+   are compared by the length of their common extension, found by binary search
+   over prefix polynomial hashes.  Then neighbours are compared byte by byte: an
+   order that the bytes do not bear out is a collision, and its strings are
+   grouped by their bytes.  All but the first in corpus order of equal strings go.
+
+An anchor with very many kinds of context (a passage in a large part of the
+corpus, between texts that differ) is not sorted in one task: its strings
+become rows grouped by their bytes, which are combined before the shuffle.
 """
 
 from __future__ import annotations
@@ -27,89 +31,93 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .kernels import BYTE_VALUE, PrefixHash, Texts, mix, pieces, running_min, winnowed
-from .storage import written
+from .kernels import PrefixHash, Texts, mix, pieces, running_min, winnowed
+from .storage import Scratch
 
 U64 = np.uint64
+EDGE, SPAN, COLLISION, HOT_EDGE = range(4)
 
 
 @dataclass(frozen=True)
 class SubstringDedup:
+    """Settings.  Fewer ``hash_bits`` force collisions, to test that they change no result."""
+
     length: int = 100
     q: int = 24
     core: int = 11
     bucket: int = 4000
     hot: int = 20000
+    hash_bits: int = 64
 
     @property
     def width(self) -> int:
         """q-grams of one string."""
         return self.length - self.q + 1
 
+    def hashed(self, data: np.ndarray) -> PrefixHash:
+        return PrefixHash(data) if self.hash_bits == 64 else _ShortHash(data, self.hash_bits)
+
+
+class _ShortHash(PrefixHash):
+    def __init__(self, data: np.ndarray, bits: int):
+        super().__init__(data)
+        self.mask = U64((1 << bits) - 1)
+
+    def raw(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        return super().raw(a, b) & self.mask
+
 
-def _hashes(texts: Texts, q: int) -> np.ndarray:
-    """q-gram hash at every byte, the largest value where it would leave the text."""
-    out = np.full(len(texts.data), np.iinfo(U64).max, dtype=U64)
-    found = PrefixHash(texts.data).windows(q)
-    out[: len(found)] = found
-    for back in range(1, q):
+def _anchors(texts: Texts, opts: SubstringDedup) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(h, at, owner): hash, place in the data and text of each anchor of texts of at least ``length`` bytes."""
+    h = np.full(len(texts.data), np.iinfo(U64).max, dtype=U64)
+    found = PrefixHash(texts.data).windows(opts.q)
+    h[: len(found)] = found
+    for back in range(1, opts.q):  # a q-gram does not leave its text
         at = texts.start[1:] - back
-        out[at[(at >= texts.start[:-1])]] = np.iinfo(U64).max
-    return out
+        h[at[(at >= texts.start[:-1])]] = np.iinfo(U64).max
+    at = np.flatnonzero(winnowed(h, opts.width))
+    owner = np.searchsorted(texts.start, at, side="right") - 1
+    good = (texts.sizes[owner] >= opts.length) & (at + opts.q <= texts.start[owner + 1])
+    return h[at[good]], at[good], owner[good]
 
 
-def anchors(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
-    """(h, d, x, p): the anchors of every text of at least ``length`` bytes."""
+def anchor_counts(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
+    """(h, n): how often each anchor is in some texts; several rows an anchor."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with np.errstate(over="ignore"):
             for piece in pieces(batches, "text"):
-                texts = Texts.of(piece.column("text"))
-                if not len(texts.data):
-                    continue
-                h = _hashes(texts, opts.q)
-                at = np.flatnonzero(winnowed(h, opts.width))
-                owner = np.searchsorted(texts.start, at, side="right") - 1
-                good = (texts.sizes[owner] >= opts.length) & (at + opts.q <= texts.start[owner + 1])
-                at, owner = at[good], owner[good]
-                d, x = (piece.column(c).to_numpy()[owner] for c in ("d", "x"))
-                yield pa.RecordBatch.from_arrays([pa.array(h[at].astype(np.int64)), pa.array(d), pa.array(x), pa.array((at - texts.start[owner]).astype(np.int32))], ["h", "d", "x", "p"])
+                h, n = np.unique(_anchors(Texts.of(piece.column("text")), opts)[0], return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(h.astype(np.int64)), pa.array(n.astype(np.int32))], ["h", "n"])
+
+    return rows.select("text").mapInArrow(run, "h long, n int")
+
 
-    return rows.mapInArrow(run, "h long, d long, x long, p int")
+def _around(texts: Texts, at: np.ndarray, owner: np.ndarray, opts: SubstringDedup) -> tuple[np.ndarray, np.ndarray]:
+    """The borders of the context of each anchor: all bytes of its strings."""
+    return np.maximum(at - (opts.length - opts.q), texts.start[owner]), np.minimum(at + opts.length, texts.start[owner + 1])
 
 
-def _contexts(rows: DataFrame, opts: SubstringDedup, with_bytes: bool) -> DataFrame:
-    """The context of each place of rows (d, x, text, places): h, its hash c, d, x, p, before, after, and its bytes if asked for."""
-    back = opts.length - opts.q
-    names = ["h", "c", "d", "x", "p", "before", "after"] + ["bytes"] * with_bytes
+def contexts(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
+    """(h, c, d, x, place): each anchor with the hash of its context; place holds its offset p and the bytes before and after."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with np.errstate(over="ignore"):
             for piece in pieces(batches, "text"):
                 texts = Texts.of(piece.column("text"))
-                places = piece.column("places")
-                owner = np.repeat(np.arange(len(texts)), places.value_lengths().to_numpy())
-                p = np.asarray(places.flatten()).astype(np.int64)
-                at = p + texts.start[owner]
-                low, high = np.maximum(at - back, texts.start[owner]), np.minimum(at + opts.length, texts.start[owner + 1])
-                hashed = PrefixHash(texts.data)
-                h = hashed.of(at, at + opts.q)
-                shape = ((at - low) * 1024 + (high - at)).astype(U64)
-                c = mix(hashed.of(low, high) + shape)
-                d, x = (piece.column(c).to_numpy()[owner] for c in ("d", "x"))
-                columns = [pa.array(v.astype(np.int64)) for v in (h, c)] + [pa.array(d), pa.array(x)] + [pa.array(v.astype(np.int32)) for v in (p, at - low, high - at)]
-                if with_bytes:
-                    columns.append(pa.array([texts.data[a:b].tobytes() for a, b in zip(low, high)], pa.binary()))
-                batch = pa.RecordBatch.from_arrays(columns, names)
-                for begin in range(0, max(batch.num_rows, 1), 20000):
-                    yield batch.slice(begin, 20000)
-
-    types = {n: "long" for n in ("h", "c", "d", "x")} | {n: "int" for n in ("p", "before", "after")} | {"bytes": "binary"}
-    return rows.mapInArrow(run, ", ".join(f"{n} {types[n]}" for n in names))
+                h, at, owner = _anchors(texts, opts)
+                low, high = _around(texts, at, owner, opts)
+                shape = (at - low) * 256 + (high - at)
+                c = mix(opts.hashed(texts.data).raw(low, high) + shape.astype(U64) * (opts.hash_bits == 64))
+                d, x = (piece.column(name).to_numpy()[owner] for name in ("d", "x"))
+                place = (at - texts.start[owner]) * 65536 + shape
+                yield pa.RecordBatch.from_arrays([pa.array(v) for v in (h.astype(np.int64), c.astype(np.int64), d, x, place.astype(np.int64))], ["h", "c", "d", "x", "place"])
+
+    return rows.mapInArrow(run, "h long, c long, d long, x long, place long")
 
 
 def common_extension(hashed: PrefixHash, a: np.ndarray, b: np.ndarray, most: int) -> np.ndarray:
@@ -163,8 +171,11 @@ def suffix_order(data: np.ndarray, hashed: PrefixHash, start: np.ndarray, group:
         target = np.arange(len(order))
         pair = base[active] + (mine[active] // 2) * 2 * run
         target[active] = pair + (place[active] - mine[active] * run) + (lo - edge)
-        fresh = np.empty_like(order)
+        fresh = np.full_like(order, -1)
         fresh[target] = order
+        if (fresh < 0).any():  # no order: colliding hashes have misled the search
+            columns = data[start[:, None] + np.arange(most)].T[::-1]
+            return np.lexsort([*columns, group])
         order = fresh
         run *= 2
     return order
@@ -202,6 +213,36 @@ def _strings(data: np.ndarray, low: np.ndarray, before: np.ndarray, after: np.nd
     return context, (low + before)[context] - step
 
 
+def _repeats(data: np.ndarray, s: np.ndarray, group: np.ndarray, length: int) -> np.ndarray:
+    """Whether each of the sorted strings also comes before in its group, by their bytes.
+
+    A group whose bytes are not in order was sorted by colliding hashes; its
+    strings are then grouped by their bytes, in corpus order (``s`` rises with it).
+    """
+    same = np.zeros(len(s), dtype=bool)
+    wrong = np.zeros(len(s), dtype=bool)
+    together = np.flatnonzero(group[1:] == group[:-1])
+    span = np.arange(length)
+    for begin in range(0, len(together), 20000):
+        part = together[begin : begin + 20000]
+        left, right = data[s[part][:, None] + span], data[s[part + 1][:, None] + span]
+        differ = left != right
+        first = differ.argmax(axis=1)
+        row = np.arange(len(part))
+        equal = ~differ[row, first]
+        same[part + 1] = equal
+        wrong[part + 1] = np.where(equal, s[part] > s[part + 1], left[row, first] > right[row, first])
+    for g in np.unique(group[wrong]):
+        members = np.flatnonzero(group == g)
+        members = members[np.argsort(s[members], kind="stable")]
+        seen: set[bytes] = set()
+        for i in members:
+            own = data[s[i] : s[i] + length].tobytes()
+            same[i] = own in seen
+            seen.add(own)
+    return same
+
+
 def _sorted_bucket(opts: SubstringDedup):
     def run(table: pa.Table) -> pa.Table:
         table = table.combine_chunks()
@@ -210,7 +251,7 @@ def _sorted_bucket(opts: SubstringDedup):
             table = table.take(pa.array(order)).combine_chunks()
             texts = Texts.of(table.column("bytes").chunk(0))
             h, d, x, p, before, after = (table.column(c).to_numpy() for c in ("h", "d", "x", "p", "before", "after"))
-            hashed = PrefixHash(texts.data)
+            hashed = opts.hashed(texts.data)
             before, after = before.astype(np.int64), after.astype(np.int64)
             cores = _repeated_cores(hashed, h, texts.start[:-1] + before, before, after, opts)
             context, start = _strings(texts.data, texts.start[:-1], before, after, opts, cores)
@@ -220,15 +261,9 @@ def _sorted_bucket(opts: SubstringDedup):
             fresh = np.append(True, (np.diff(h[context]) != 0) | (np.diff(gap) != 0)) if len(context) else np.zeros(0, dtype=bool)
             group = np.cumsum(fresh)
             done = suffix_order(texts.data, hashed, start, group, opts.length)
-            s, g = start[done], group[done]
-            same = np.zeros(len(done), dtype=bool)
-            close = np.flatnonzero((g[1:] == g[:-1]) & (hashed.raw(s[1:], s[1:] + opts.length) == hashed.raw(s[:-1], s[:-1] + opts.length)))
-            span = np.arange(opts.length)
-            for at in range(0, len(close), 20000):  # collisions are told apart by the bytes
-                part = close[at : at + 20000]
-                same[part + 1] = (texts.data[s[part + 1][:, None] + span] == texts.data[s[part][:, None] + span]).all(axis=1)
-            owner = context[done][same]
-            place = p[owner] - before[owner] + (s[same] - texts.start[owner])
+            same = _repeats(texts.data, start[done], group[done], opts.length)
+            s, owner = start[done][same], context[done][same]
+            place = p[owner] - before[owner] + (s - texts.start[owner])
             by = np.lexsort([place, owner])
             owner, place = owner[by], place[by]
             opens = np.append(True, (np.diff(owner) != 0) | (np.diff(place) > 1)) if len(owner) else np.zeros(0, dtype=bool)
@@ -240,45 +275,132 @@ def _sorted_bucket(opts: SubstringDedup):
     return run
 
 
+def _slices(data: np.ndarray, low: np.ndarray, high: np.ndarray) -> pa.Array:
+    """data[low[i]:high[i]] for every i."""
+    offsets = np.concatenate([[0], np.cumsum(high - low)]).astype(np.int64)
+    flat = data[np.repeat(low - offsets[:-1], high - low) + np.arange(offsets[-1])]
+    return pa.Array.from_buffers(pa.binary(), len(low), [None, pa.py_buffer(offsets.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(flat))])
+
+
 def _string_rows(edges: DataFrame, opts: SubstringDedup) -> DataFrame:
-    """(w1, w2, d, x, s): each string of the contexts as a row."""
+    """(bytes, d, x, s): each string of the contexts as a row."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with np.errstate(over="ignore"):
-            for piece in pieces(batches, "bytes", 1 << 19):
+            for piece in pieces(batches, "bytes", 1 << 18):
                 texts = Texts.of(piece.column("bytes"))
                 d, x, p, before, after = (piece.column(c).to_numpy() for c in ("d", "x", "p", "before", "after"))
                 context, start = _strings(texts.data, texts.start[:-1], before.astype(np.int64), after.astype(np.int64), opts)
-                w1 = PrefixHash(texts.data).of(start, start + opts.length)
-                w2 = PrefixHash(texts.data, mix(BYTE_VALUE)).of(start, start + opts.length)
                 place = p[context] - before[context] + (start - texts.start[context])
-                yield pa.RecordBatch.from_arrays([pa.array(w1.astype(np.int64)), pa.array(w2.astype(np.int64)), pa.array(d[context]), pa.array(x[context]), pa.array(place.astype(np.int32))], ["w1", "w2", "d", "x", "s"])
+                yield pa.RecordBatch.from_arrays([_slices(texts.data, start, start + opts.length), pa.array(d[context]), pa.array(x[context]), pa.array(place.astype(np.int32))], ["bytes", "d", "x", "s"])
 
-    return edges.select("bytes", "d", "x", "p", "before", "after").mapInArrow(run, "w1 long, w2 long, d long, x long, s int")
+    return edges.select("bytes", "d", "x", "p", "before", "after").mapInArrow(run, "bytes binary, d long, x long, s int")
 
 
-def repeated_starts(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
-    """(d, x, s, e): the 100-byte strings that start at s .. e of this text also start earlier."""
-    found = anchors(rows, opts)
-    often = found.groupBy("h").agg(F.count(F.lit(1)).alias("times")).where("times > 1").select("h")
-    places = written(found.join(often, "h").groupBy("d", "x").agg(F.collect_list("p").alias("places")), "places")
-    texts = rows.join(places, ["d", "x"])
-    contexts = written(_contexts(texts, opts, False), "contexts")
-    kinds = contexts.groupBy("h", "c").agg(F.min(F.struct("d", "x", "p")).alias("first"))
-    later = contexts.join(kinds, ["h", "c"]).where(F.struct("d", "x", "p") > F.col("first"))
-    # every string with this anchor inside the context repeats; those that don't fit into the text don't exist
-    from_contexts = later.select("d", "x", (F.col("p") - F.col("before")).alias("s"), F.least(F.col("p"), F.col("p") + F.col("after") - opts.length).alias("e")).where("s <= e")
-    kinds = written(kinds.select("h", "first.*"), "kinds")
-    several = kinds.groupBy("h").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
-    edges = kinds.join(several, "h").groupBy("d", "x").agg(F.collect_list("p").alias("places"))
-    edges = _contexts(rows.join(edges, ["d", "x"]), opts, True).join(several, "h")
-    edges = written(edges.select("h", "d", "x", "p", "before", "after", "bytes", "kinds"), "edges")
-    buckets = max(8, edges.count() // opts.bucket)
-    calm = edges.where(F.col("kinds") <= opts.hot).withColumn("bucket", F.pmod(F.xxhash64("h"), F.lit(buckets)))
+def _candidate_runs(found: DataFrame, firsts: DataFrame, opts: SubstringDedup) -> DataFrame:
+    """(d, x, s, e, fd, fx, shift, at): bytes s .. e - 1 may equal those of (fd, fx) moved by shift; at holds the anchors in them."""
+    earlier = firsts.select("h", "c", F.col("d").alias("fd"), F.col("x").alias("fx"), F.col("place").alias("f"))
+    later = found.join(earlier, ["h", "c"]).where(F.struct("d", "x", "place") > F.struct("fd", "fx", "f"))
+    p, before, after = F.shiftright("place", 16), F.shiftright("place", 8).bitwiseAND(F.lit(255)), F.col("place").bitwiseAND(F.lit(255))
+    later = later.select("d", "x", "fd", "fx", p.cast("int").alias("p"), (p - before).cast("int").alias("s"), (p + after).cast("int").alias("e"), (F.shiftright("f", 16) - p).cast("int").alias("shift"))
+    pair = ["d", "x", "fd", "fx", "shift"]
+    by = Window.partitionBy(*pair).orderBy("s")
+    later = later.withColumn("fresh", (F.col("s") > F.coalesce(F.max("e").over(by.rowsBetween(Window.unboundedPreceding, -1)), F.lit(-1))).cast("int"))
+    later = later.withColumn("run", F.sum("fresh").over(by.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
+    runs = later.groupBy(*pair, "run").agg(F.min("s").alias("s"), F.max("e").alias("e"), F.collect_list("p").alias("at")).drop("run")
+    return runs.where(F.col("e") - F.col("s") >= opts.length)
+
+
+def _resolved(texts: DataFrame, opts: SubstringDedup) -> DataFrame:
+    """What the bytes of rows (d, x, text, checks, places) say: runs that are equal, anchors of runs that are not, and the contexts asked for."""
+    names = ["what", "h", "d", "x", "p", "before", "after", "bytes"]
+
+    def batch(what, h, d, x, p, before, after, body) -> pa.RecordBatch:
+        n = len(d)
+        fill = lambda v, kind: pa.array(np.broadcast_to(np.asarray(v), n).astype(kind))
+        return pa.RecordBatch.from_arrays([fill(what, np.int32), fill(h, np.int64), pa.array(d), pa.array(x), *[fill(v, np.int32) for v in (p, before, after)], body if body is not None else pa.nulls(n, pa.binary())], names)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        with np.errstate(over="ignore"):
+            for piece in pieces(batches, "text"):
+                texts = Texts.of(piece.column("text"))
+                d, x = piece.column("d").to_numpy(), piece.column("x").to_numpy()
+                checks = piece.column("checks")
+                owner = np.repeat(np.arange(len(texts)), checks.value_lengths().to_numpy())
+                if len(owner):
+                    flat = checks.flatten()
+                    s, e = (np.asarray(flat.field(i)).astype(np.int64) for i in (0, 1))
+                    other, at = Texts.of(flat.field(2)), flat.field(3)
+                    good = other.sizes == e - s
+                    mine = np.minimum(np.repeat(texts.start[owner] + s - other.start[:-1], other.sizes) + np.arange(len(other.data)), len(texts.data) - 1)
+                    differ = np.concatenate([[0], np.cumsum(texts.data[mine] != other.data)])
+                    good &= np.diff(differ[other.start]) == 0
+                    o = owner[good]
+                    yield batch(SPAN, 0, d[o], x[o], s[good], 0, e[good] - opts.length, None)
+                    which = np.repeat(np.arange(len(owner)), at.value_lengths().to_numpy())
+                    bad = ~good[which]
+                    if bad.any():
+                        o = owner[which[bad]]
+                        p = np.asarray(at.flatten())[bad]
+                        place = texts.start[o] + p
+                        yield batch(COLLISION, PrefixHash(texts.data).of(place, place + opts.q).astype(np.int64), d[o], x[o], p, 0, 0, None)
+                places = piece.column("places")
+                owner = np.repeat(np.arange(len(texts)), places.value_lengths().to_numpy())
+                if len(owner):
+                    packed = np.asarray(places.flatten()).astype(np.int64)
+                    p, hot = packed >> 17, packed & 1
+                    at = texts.start[owner] + p
+                    low, high = _around(texts, at, owner, opts)
+                    h = PrefixHash(texts.data).of(at, at + opts.q).astype(np.int64)
+                    for begin in range(0, len(owner), 20000):
+                        part = slice(begin, begin + 20000)
+                        o, a = owner[part], at[part]
+                        yield batch(np.where(hot[part] > 0, HOT_EDGE, EDGE), h[part], d[o], x[o], p[part], a - low[part], high[part] - a, _slices(texts.data, low[part], high[part]))
+
+    return texts.mapInArrow(run, "what int, h long, d long, x long, p int, before int, after int, bytes binary")
+
+
+def _sorted_out(resolved: DataFrame, opts: SubstringDedup) -> DataFrame:
+    """(d, x, s, e): the strings of the contexts that repeat, by the sort, and by rows for anchors with very many contexts."""
+    calm = resolved.where(F.col("what") == EDGE).drop("what")
+    buckets = max(8, calm.count() // opts.bucket)
+    calm = calm.withColumn("bucket", F.pmod(F.xxhash64("h"), F.lit(buckets)))
     from_sort = calm.groupBy("bucket").applyInArrow(_sorted_bucket(opts), "d long, x long, s int, e int")
-    strings = _string_rows(edges.where(F.col("kinds") > opts.hot), opts)
-    firsts = strings.groupBy("w1", "w2").agg(F.min(F.struct("d", "x", "s")).alias("first"), F.count(F.lit(1)).alias("times")).where("times > 1")
-    from_rows = strings.join(firsts, ["w1", "w2"]).where(F.struct("d", "x", "s") > F.col("first")).select("d", "x", "s", F.col("s").alias("e"))
-    return from_contexts.unionByName(from_sort).unionByName(from_rows)
+    strings = _string_rows(resolved.where(F.col("what") == HOT_EDGE), opts)
+    firsts = strings.groupBy("bytes").agg(F.min(F.struct("d", "x", "s")).alias("first"), F.count(F.lit(1)).alias("times")).where("times > 1")
+    from_rows = strings.join(firsts, "bytes").where(F.struct("d", "x", "s") > F.col("first")).select("d", "x", "s", F.col("s").alias("e"))
+    return from_sort.unionByName(from_rows)
+
+
+def repeated_starts(rows: DataFrame, opts: SubstringDedup, tables: Scratch) -> DataFrame:
+    """(d, x, s, e): the 100-byte strings that start at s .. e of this text also start earlier."""
+    often = tables.write(anchor_counts(rows, opts).groupBy("h").agg(F.sum("n").alias("times")).where("times > 1").select("h"), "often")
+    found = tables.write(contexts(rows, opts).join(often, "h"), "contexts")
+    firsts = tables.write(found.groupBy("h", "c").agg(F.min(F.struct("d", "x", "place")).alias("first")).select("h", "c", "first.*"), "firsts")
+    tables.drop("often")
+
+    def packed(edges: DataFrame, kinds: DataFrame) -> DataFrame:
+        hot = (F.col("kinds") > opts.hot).cast("long")
+        return edges.join(kinds, "h").select("d", "x", (F.col("place") * 2 + hot).alias("place"))
+
+    several = firsts.groupBy("h").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
+    runs = tables.write(_candidate_runs(found, firsts, opts), "runs")
+    earlier = rows.select(F.col("d").alias("fd"), F.col("x").alias("fx"), F.col("text").cast("binary").alias("body"))
+    taken = F.when(F.col("s") + F.col("shift") >= 0, F.substring("body", F.col("s") + F.col("shift") + 1, F.col("e") - F.col("s")))
+    checks = runs.join(earlier, ["fd", "fx"]).select("d", "x", F.struct("s", "e", taken.alias("bytes"), "at").alias("check"), F.lit(None).cast("long").alias("place"))
+    edges = packed(firsts, several).select("d", "x", F.lit(None).cast(checks.schema["check"].dataType).alias("check"), "place")
+    asked = checks.unionByName(edges).groupBy("d", "x").agg(F.collect_list("check").alias("checks"), F.collect_list("place").alias("places"))
+    resolved = tables.write(_resolved(rows.join(asked, ["d", "x"]).select("d", "x", "text", "checks", "places"), opts), "resolved")
+    out = resolved.where(F.col("what") == SPAN).select("d", "x", F.col("p").alias("s"), F.col("after").alias("e")).unionByName(_sorted_out(resolved, opts))
+    unequal = resolved.where(F.col("what") == COLLISION).select("h").distinct()
+    if not unequal.isEmpty():  # contexts with equal hashes and other bytes: sort all contexts of their anchors
+        again = found.join(unequal, "h")
+        kinds = again.groupBy("h").agg(F.count(F.lit(1)).alias("kinds"))
+        asked = packed(again, kinds).groupBy("d", "x").agg(F.collect_list("place").alias("places")).withColumn("checks", F.array().cast(T.ArrayType(checks.schema["check"].dataType)))
+        out = out.unionByName(_sorted_out(tables.write(_resolved(rows.join(asked, ["d", "x"]).select("d", "x", "text", "checks", "places"), opts), "resolved-again"), opts))
+    starts = tables.write(out, "starts")
+    tables.drop("contexts", "firsts", "runs", "resolved", "resolved-again")
+    return starts
 
 
 def deduplicated(docs: DataFrame, opts: SubstringDedup = SubstringDedup(), with_text: bool = False) -> DataFrame:
@@ -293,7 +415,8 @@ def deduplicated(docs: DataFrame, opts: SubstringDedup = SubstringDedup(), with_
     x = F.xxhash64("text") if twice else F.lit(0).cast("long")
     rows = base.withColumn("d", F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1))).withColumn("x", x)
     texts = rows.select("d", "x", "text").where(F.octet_length("text") >= opts.length)
-    starts = repeated_starts(texts.dropDuplicates(["d", "x"]) if twice else texts, opts)
+    tables = Scratch(docs.sparkSession, "substring-dedup")
+    starts = repeated_starts(texts.dropDuplicates(["d", "x"]) if twice else texts, opts, tables)
     merged = starts.groupBy("d", "x").agg(F.collect_list(F.struct("s", "e")).alias("starts"))
     whole = rows.join(merged, ["d", "x"], "left").select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "starts")
     fields = [T.StructField("doc_id", base.schema["doc_id"].dataType), *[T.StructField(n, T.LongType()) for n in ("n_bytes", "n_removed", "n_spans")], T.StructField("kept_sha256", T.StringType())]
