@@ -18,12 +18,15 @@ Native: DataFrame expressions only.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-LEVELS = ("domain", "lang", "source")
+from .storage import Scratch
+
+LEAF = ("_domain", "_lang", "_source")
 NONE = "(none)"
 BROADCAST_LEAVES = 100_000
 
@@ -52,10 +55,6 @@ def domain_of() -> Column:
     return F.when(number == "", F.lit(NONE)).otherwise(F.concat(F.lit("dom"), (F.right(number, F.lit(9)).cast("long") % 4).cast("string")))
 
 
-def _prepared(docs: DataFrame, domain: Column) -> DataFrame:
-    return docs.withColumn("_domain", domain).withColumn("_lang", F.coalesce("lang", F.lit(NONE))).withColumn("_source", F.coalesce("source", F.lit(NONE))).withColumn("_tokens", tokens_of())
-
-
 def _weight(name: str, table: dict[str, float], other: float) -> Column:
     if not table:
         return F.lit(float(other))
@@ -92,42 +91,53 @@ def _order(seed: int) -> Column:
     return F.md5(key)
 
 
+def _cuts(narrow: DataFrame, budgets: DataFrame, opts: Mixing, hint: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """``budgets`` with end_range and cut: which range of the hash the prefix ends in, and the last hash in it."""
+    leaf = list(LEAF)
+    hashed = narrow.join(hint(budgets.select(*leaf, "epoch", "rest")), leaf).withColumn("order", _order(opts.seed)).withColumn("range", F.substring("order", 1, 3))
+    ranges = hashed.groupBy(*leaf, "range").agg(F.sum("tokens").alias("inside"), F.first("rest").alias("rest"))
+    up = Window.partitionBy(*leaf).orderBy("range").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    ranges = ranges.withColumn("upto", F.sum("inside").over(up))
+    # a last range cannot be missing: rest < tokens, so some range passes it
+    last = ranges.where("upto > rest").groupBy(*leaf).agg(F.min_by(F.struct("range", (F.col("rest") - F.col("upto") + F.col("inside")).alias("room")), "range").alias("end"))
+    last = last.select(*leaf, F.col("end.range").alias("end_range"), F.col("end.room").alias("room"))
+    edge = hashed.join(hint(last), leaf).where("range = end_range").groupBy(*leaf, "order").agg(F.sum("tokens").alias("inside"), F.first("room").alias("room"))
+    step = Window.partitionBy(*leaf).orderBy("order").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    cut = edge.withColumn("upto", F.sum("inside").over(step)).where("upto <= room").groupBy(*leaf).agg(F.max("order").alias("cut"))
+    return budgets.select(*leaf, "epoch").join(last.drop("room"), leaf, "left").join(cut, leaf, "left")
+
+
 def mixed(docs: DataFrame, opts: Mixing = Mixing(), domain: Column | None = None) -> DataFrame:
     """The columns of ``docs``, then domain, tokens, epoch (from 0): one row for each draw of a record.
 
     Null languages and sources form the leaf ``(none)``; rows with one doc_id in
     a leaf are drawn together.  The prefix takes records while their sum stays
     within the budget.  Without rows the result is empty.  Columns of ``docs``
-    named like a result are replaced.
-    """
-    leaf = ["_domain", "_lang", "_source"]
-    names = [c for c in docs.columns if c not in ("domain", "tokens", "epoch", "_domain", "_lang", "_source", "_tokens")]
-    rows = _prepared(docs.select(*names), domain_of() if domain is None else domain)
-    leaves = rows.groupBy(*leaf).agg(F.sum("_tokens").alias("tokens"), F.count(F.lit(1)).alias("records"))
-    budgets = leaf_budgets(leaves, opts)
-    budgets = budgets.withColumn("epoch", F.expr("budget div tokens")).withColumn("rest", F.col("budget") % F.col("tokens"))
-
-    def with_leaf(table: DataFrame) -> DataFrame:
-        return rows.join(table, leaf)
+    named like a result are replaced, all others are passed through, whatever
+    their names.
 
+    The texts are read twice: for their sizes, which go into a narrow table, and
+    for the result.  Budgets and cuts are tables of one row a leaf.
+    """
+    leaf = list(LEAF)
+    names = [c for c in docs.columns if c not in ("domain", "tokens", "epoch")]
+    lang, source = F.coalesce("lang", F.lit(NONE)), F.coalesce("source", F.lit(NONE))
+    row = F.struct(*[F.col(f"`{c}`") for c in names]).alias("row")
+    rows = docs.select(row, "doc_id", (domain_of() if domain is None else domain).alias("_domain"), lang.alias("_lang"), source.alias("_source"), tokens_of().alias("tokens"))
+    tables = Scratch(docs.sparkSession, "mixing")
+    narrow = tables.write(rows.select(*leaf, "doc_id", "tokens"), "sizes")
+    leaves = tables.write(narrow.groupBy(*leaf).agg(F.sum("tokens").alias("tokens"), F.count(F.lit(1)).alias("records")), "leaves")
     small = leaves.limit(BROADCAST_LEAVES + 1).count() <= BROADCAST_LEAVES
     hint = F.broadcast if small else (lambda x: x)
-    hashed = with_leaf(hint(budgets.select(*leaf, "epoch", "rest"))).withColumn("order", _order(opts.seed)).withColumn("range", F.substring("order", 1, 3))
-    ranges = hashed.groupBy(*leaf, "range").agg(F.sum("_tokens").alias("inside"), F.first("rest").alias("rest"))
-    up = Window.partitionBy(*leaf).orderBy("range").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    ranges = ranges.withColumn("upto", F.sum("inside").over(up))
-    last = ranges.where("upto > rest").groupBy(*leaf).agg(F.min_by(F.struct("range", (F.col("rest") - F.col("upto") + F.col("inside")).alias("room")), "range").alias("end"))
-    last = last.select(*leaf, F.col("end.range").alias("end_range"), F.col("end.room").alias("room"))
-    edge = hashed.join(hint(last), leaf).where("range = end_range").groupBy(*leaf, "order").agg(F.sum("_tokens").alias("inside"), F.first("room").alias("room"))
-    step = Window.partitionBy(*leaf).orderBy("order").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    cut = edge.withColumn("upto", F.sum("inside").over(step)).where("upto <= room").groupBy(*leaf).agg(F.max("order").alias("cut"))
-    table = budgets.select(*leaf, "epoch", "rest").join(last, leaf, "left").join(cut, leaf, "left")
-    drawn = with_leaf(hint(table)).withColumn("order", _order(opts.seed))
-    # no end range cannot be: rest < tokens, so some range passes it
+    budgets = leaf_budgets(leaves, opts).withColumn("epoch", F.expr("budget div tokens")).withColumn("rest", F.col("budget") % F.col("tokens"))
+    budgets = tables.write(budgets, "budgets")
+    cuts = tables.write(_cuts(narrow, budgets, opts, hint), "cuts")
+    tables.drop("sizes", "leaves", "budgets")
+    drawn = rows.join(hint(cuts), leaf).withColumn("order", _order(opts.seed))
     in_prefix = F.when(F.substring("order", 1, 3) < F.col("end_range"), True).otherwise(F.coalesce(F.col("order") <= F.col("cut"), F.lit(False)))
     copies = F.col("epoch").cast("int") + F.when(in_prefix, 1).otherwise(0)
     drawn = drawn.withColumn("copies", copies).where("copies > 0")
-    return drawn.select(*names, F.col("_domain").alias("domain"), F.col("_tokens").alias("tokens"), F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("epoch"))
+    return drawn.select(*[F.col(f"row.`{c}`") for c in names], F.col("_domain").alias("domain"), "tokens", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("epoch"))
 
 
 ORACLE = """
