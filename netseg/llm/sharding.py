@@ -18,6 +18,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
+from .storage import Scratch
+
 
 @dataclass(frozen=True)
 class Sharding:
@@ -102,36 +104,58 @@ def save_map(placed_rows: DataFrame, folder: str) -> None:
     placed_rows.coalesce(1).write.mode("append").partitionBy("version").parquet(folder)
 
 
-def load_map(spark: SparkSession, folder: str, version: int | None = None) -> tuple[int, dict[int, int], dict[int, int]]:
-    """(version, slot to shard, slot to bytes) of that version, or of the latest."""
+def has_map(spark: SparkSession, folder: str) -> bool:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+    return path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(path)
+
+
+def latest_map(spark: SparkSession, folder: str, version: int | None = None) -> DataFrame:
+    """(vslot, shard, bytes, version): the rows of that version, or of the latest."""
     rows = spark.read.parquet(folder)
     if version is None:
         version = rows.agg(F.max("version")).first()[0]
-    found = rows.where(F.col("version") == version).collect()  # one row a slot
-    return version, {r.vslot: r.shard for r in found}, {r.vslot: r.bytes for r in found}
+    return rows.where(F.col("version") == version)
+
+
+def load_map(spark: SparkSession, folder: str, version: int | None = None) -> tuple[int, dict[int, int], dict[int, int]]:
+    """(version, slot to shard, slot to bytes) of that version, or of the latest."""
+    found = latest_map(spark, folder, version).collect()  # one row a slot
+    return found[0].version, {r.vslot: r.shard for r in found}, {r.vslot: r.bytes for r in found}
 
 
-def sharded(docs: DataFrame, opts: Sharding = Sharding(), placed: dict[int, int] | None = None, version: int = 1) -> DataFrame:
+def rebalance(spark: SparkSession, folder: str, shards: int) -> int:
+    """Store an edited map for ``shards`` shards as the next version, and return its number."""
+    version, placed, sizes = load_map(spark, folder)
+    save_map(map_rows(spark, rebalanced(placed, sizes, shards), sizes, version + 1), folder)
+    return version + 1
+
+
+def sharded(docs: DataFrame, opts: Sharding = Sharding(), folder: str | None = None) -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot, grown_shard, vslot, map_version for every row.
 
+    The slot-to-shard map is read from ``folder``, in its latest version; where
+    none is stored, slots are packed by the bytes of ``docs`` and version 1 is
+    stored there (in the shared folder if none is named).
+
     Law ``bytes``: shards hold nearly equal bytes.  ``slot`` numbers the records
     of a shard from 0 without gaps, by virtual slot, doc_id and checksum; each
     virtual slot is numbered in a task of its own.  A null text has size
-    ``overhead`` and the checksum of the empty text.  Without rows the result is empty.
-    ``placed`` reuses a stored map instead of packing anew.
+    ``overhead`` and the checksum of the empty text.  Without rows the result is
+    empty.  Other columns are ignored.
     """
-    counted = {r.vslot: (r.bytes, r.records) for r in slot_bytes(docs, opts).collect()}  # one row a slot
-    sizes = {v: b for v, (b, _) in counted.items()}
-    placed = pack(sizes, opts) if placed is None else placed
-    start, filled = {}, dict.fromkeys(placed.values(), 0)
-    for v in sorted(placed):
-        start[v] = filled[placed[v]]
-        filled[placed[v]] += counted.get(v, (0, 0))[1]
-    text = json.dumps([{"vslot": v, "shard": placed[v], "start": start[v]} for v in counted])
-    table = docs.sparkSession.range(1).select(F.explode(F.from_json(F.lit(text), "array<struct<vslot:int,shard:int,start:bigint>>")).alias("x")).select("x.*")
+    spark = docs.sparkSession
+    tables = Scratch(spark, "sharding")
+    counted = tables.write(slot_bytes(docs, opts), "slots")
+    folder = folder or f"{tables.folder}/map"
+    if not has_map(spark, folder):
+        sizes = {r.vslot: r.bytes for r in counted.collect()}  # one row a slot
+        save_map(map_rows(spark, pack(sizes, opts), sizes, 1), folder)
+    placed = latest_map(spark, folder).select("vslot", "shard", F.col("version").alias("map_version"))
+    before = Window.partitionBy("shard").orderBy("vslot").rowsBetween(Window.unboundedPreceding, -1)
+    table = counted.join(placed, "vslot").withColumn("start", F.coalesce(F.sum("records").over(before), F.lit(0))).select("vslot", "shard", "map_version", "start")
     rows = docs.select(F.col("doc_id"), record_size(opts).alias("size"), F.crc32(F.coalesce(F.col("text").cast("binary"), F.lit(b""))).alias("text_crc32"), slot_of(opts).alias("vslot"))
     order = Window.partitionBy("vslot").orderBy("doc_id", "text_crc32", "size")
-    rows = rows.withColumn("nth", F.row_number().over(order)).join(F.broadcast(table), "vslot")
+    rows = rows.withColumn("nth", F.row_number().over(order)).join(F.broadcast(table), "vslot")  # at most ``slots`` rows
     return rows.select(
         "doc_id",
         "size",
@@ -141,5 +165,5 @@ def sharded(docs: DataFrame, opts: Sharding = Sharding(), placed: dict[int, int]
         (F.col("start") + F.col("nth") - 1).cast("long").alias("slot"),
         F.lit(None).cast("int").alias("grown_shard"),
         "vslot",
-        F.lit(version).alias("map_version"),
+        "map_version",
     )
