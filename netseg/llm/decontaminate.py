@@ -16,15 +16,17 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import reduce
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .kernels import ALPHANUMERIC, Texts, Words, pieces, winnowed, words_of
+from .storage import Scratch
 
 U64 = np.uint64
 
@@ -77,12 +79,18 @@ def item_index(ids: list[str], texts: list[str], opts: Decontamination) -> ItemI
     return ItemIndex(ids, words.hash, words.text, hashes[order], at[order], short)
 
 
-def _matches(sorted_keys: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """All (i, j) with keys[i] == sorted_keys[j]."""
+def _matches(sorted_keys: np.ndarray, keys: np.ndarray, most: int = 1 << 18) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All (i, j) with keys[i] == sorted_keys[j], about ``most`` at a time: a frequent key is in many items."""
     low, high = np.searchsorted(sorted_keys, keys, "left"), np.searchsorted(sorted_keys, keys, "right")
     n = high - low
-    i = np.repeat(np.arange(len(keys)), n)
-    return i, np.arange(len(i)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(low, n)
+    upto = np.cumsum(n)
+    at = 0
+    while at < len(keys):
+        end = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + most, side="right")))
+        i = np.repeat(np.arange(at, end), n[at:end])
+        if len(i):
+            yield i, np.arange(len(i)) - np.repeat(np.cumsum(n[at:end]) - n[at:end], n[at:end]) + np.repeat(low[at:end], n[at:end])
+        at = end
 
 
 def hits(words: Words, index: ItemIndex, opts: Decontamination) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -96,25 +104,24 @@ def hits(words: Words, index: ItemIndex, opts: Decontamination) -> tuple[np.ndar
             # the minima are sought only near k-grams that some item has: within a shared window both sides keep the same
             _, kept = _fingerprints(words, opts)
             places = np.intersect1d(at[known], kept, assume_unique=True)
-            i, j = _matches(index.prints, hashes[np.searchsorted(at, places)])
-            p, q = places[i], index.places[j]
-            back, ahead = opts.window - opts.k, opts.window
-            steps = np.arange(-back, ahead)
-            a, b = p[:, None] + steps, q[:, None] + steps
-            fits = (a >= 0) & (a < len(words.hash)) & (b >= 0) & (b < len(index.words))
-            a, b = np.where(fits, a, 0), np.where(fits, b, 0)
-            same = fits & (words.hash[a] == index.words[b]) & (words.text[a] == words.text[p][:, None]) & (index.item[b] == index.item[q][:, None])
-            run = np.cumsum(np.pad(same, ((0, 0), (1, 0))), axis=1)
-            whole = run[:, opts.window :] - run[:, : -opts.window] == opts.window
-            row, shift = np.nonzero(whole)
-            begin = p[row] - back + shift
-            hit[(begin[:, None] + np.arange(opts.window)).ravel()] = True
-            texts.append(words.text[begin])
-            items.append(index.item[q[row]])
+            for i, j in _matches(index.prints, hashes[np.searchsorted(at, places)]):
+                p, q = places[i], index.places[j]
+                back, ahead = opts.window - opts.k, opts.window
+                steps = np.arange(-back, ahead)
+                a, b = p[:, None] + steps, q[:, None] + steps
+                fits = (a >= 0) & (a < len(words.hash)) & (b >= 0) & (b < len(index.words))
+                a, b = np.where(fits, a, 0), np.where(fits, b, 0)
+                same = fits & (words.hash[a] == index.words[b]) & (words.text[a] == words.text[p][:, None]) & (index.item[b] == index.item[q][:, None])
+                run = np.cumsum(np.pad(same, ((0, 0), (1, 0))), axis=1)
+                whole = run[:, opts.window :] - run[:, : -opts.window] == opts.window
+                row, shift = np.nonzero(whole)
+                begin = p[row] - back + shift
+                hit[(begin[:, None] + np.arange(opts.window)).ravel()] = True
+                texts.append(words.text[begin])
+                items.append(index.item[q[row]])
     for n, (keys, owner) in index.short.items():
         hashes, at = words.tuples(n)
-        i, j = _matches(keys, hashes)
-        if len(i):
+        for i, j in _matches(keys, hashes):
             hit[(at[i][:, None] + np.arange(n)).ravel()] = True
             texts.append(words.text[at[i]])
             items.append(owner[j])
@@ -152,7 +159,7 @@ def contamination(docs: DataFrame, items: DataFrame, opts: Decontamination = Dec
     names = base.columns
     schema = T.StructType([*base.withColumn("text", F.col("text").cast("string")).schema, T.StructField("n_words", T.LongType()), T.StructField("hit", T.ArrayType(T.IntegerType())), T.StructField("items", T.ArrayType(T.StringType()))])
 
-    def with_block(block: tuple[list[str], list[str]]) -> DataFrame:
+    def with_block(block: tuple[list[str], list[str]]) -> tuple[DataFrame, Broadcast]:
         index = spark.sparkContext.broadcast(item_index(*block, opts))
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -177,15 +184,24 @@ def contamination(docs: DataFrame, items: DataFrame, opts: Decontamination = Dec
                         [*names, *added],
                     )
 
-        return base.withColumn("text", F.col("text").cast("string")).mapInArrow(run, schema)
-
-    blocks = [with_block(b) for b in _blocks(items, opts)] or [with_block(([], []))]
-    if len(blocks) == 1:
-        return blocks[0]
-    row = F.struct("doc_id", F.xxhash64("text"))
-    merged = reduce(DataFrame.unionByName, [b.select(row.alias("_found"), "n_words", "hit", "items") for b in blocks]).groupBy("_found")
-    merged = merged.agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit")))).alias("hit"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"), F.max("n_words").alias("n_words"))
-    return base.withColumn("_row", row).join(merged, F.col("_row").eqNullSafe(F.col("_found"))).select(*names, *added)
+        return base.withColumn("text", F.col("text").cast("string")).mapInArrow(run, schema), index
+
+    blocks = _blocks(items, opts)
+    block, following = next(blocks, ([], [])), next(blocks, None)
+    if following is None:
+        return with_block(block)[0]
+    # more items than one index may hold: one block after the other, so that no machine holds two
+    tables, row = Scratch(spark, "decontamination"), F.struct("doc_id", F.xxhash64("text"))
+    for one in chain([block, following], blocks):
+        found, index = with_block(one)
+        tables.write(found.where(F.size("hit") > 0).select(row.alias("_found"), "hit", "items"), "hits")
+        index.destroy()
+    hits_of = spark.read.parquet(*tables.paths["hits"]).groupBy("_found")
+    merged = hits_of.agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit")))).alias("hit"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
+    counted, _ = with_block(([], []))
+    whole = counted.select(F.struct(*[F.col(f"`{c}`") for c in names]).alias("_row"), "n_words", row.alias("_key")).join(merged, F.col("_key").eqNullSafe(F.col("_found")), "left")
+    none = F.array().cast(schema["hit"].dataType)
+    return whole.select(*[F.col(f"_row.`{c}`") for c in names], "n_words", F.coalesce("hit", none).alias("hit"), F.coalesce("items", F.array().cast(schema["items"].dataType)).alias("items"))
 
 
 def digest(found: DataFrame) -> DataFrame:
