@@ -1,21 +1,26 @@
 """Line dedup: winnowing over line hashes.
 
-A text's repeated lines are those in a run of lines with ``min_words`` words, or
-of ``min_lines`` lines, that also starts earlier in the corpus (smaller doc_id,
-or earlier in the same text); they are deleted, the first occurrence stays.
-
-The atom that starts at a line is the shortest such run from there.  By default
-only atoms are matched, as the SQL says: behind the last atom of a repeated run
-up to ``min_lines - 1`` short lines stay.  With ``whole_runs`` every run of up to
-``min_lines`` lines that is long enough is matched.  Each longer run is a union
-of those of ``min_lines`` lines, so then whole runs go, grown both ways to the
-first line that differs, whichever earlier occurrence they repeat.  Runs of
-blank lines alone never match, so of a row of blank lines only those within
-``min_lines`` lines of text can go.
-
-Runs are equal if two hashes agree: one over the run, and the smallest hash of
-its lines.  Groups are summed before the shuffle and never expanded into pairs:
-each occurrence meets only the first one.
+A run of lines with ``min_words`` words, or of ``min_lines`` lines, that also
+starts earlier in the corpus (smaller doc_id, or earlier in the same text) is
+deleted; the first occurrence stays.  Runs of blank lines alone never count.
+
+1. Windows.  A window is a shortest run that is long enough, from its first
+   line on or up to its last.  The line with the smallest hash of a window (the
+   leftmost of equals) is its fingerprint, so equal runs have equal fingerprints at equal
+   places, and every run that is long enough holds one.
+2. Positions.  Only fingerprints whose hash occurs at several positions go on.
+3. Extension.  Around each such position the match grows line by line, both
+   ways, to the borders of each window with this fingerprint; of all positions
+   with the same fingerprint and the same lines around it the first stays and
+   the others are later runs.  Hashes are summed before the shuffle and never expanded into
+   pairs: each position meets only the first one.
+4. Longer runs are unions of windows: a line of a long enough run lies in a
+   shortest one that starts or ends with it, or, in the middle of three, in the
+   one from the first.  Overlapping matches are merged, so a run goes as a
+   whole, to the first line that differs on either side.
+
+Two lines are equal if their 64-bit hashes are, for the lines around the
+fingerprint those of all of them together.
 
 Native: DataFrame expressions only.
 """
@@ -27,66 +32,84 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .storage import Scratch
+
 
 @dataclass(frozen=True)
 class LineDedup:
     min_words: int = 50
     min_lines: int = 3
-    whole_runs: bool = False
 
 
-def _rows(docs: DataFrame) -> DataFrame:
-    """d orders rows (a null doc_id comes last), x tells texts with one doc_id apart."""
-    order = F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1))
-    return docs.withColumn("_d", order).withColumn("_x", F.xxhash64("text"))
+def _words(line: Column) -> Column:
+    return F.when(F.trim(line) == "", 0).otherwise(F.length(line) - F.length(F.replace(line, F.lit(" "), F.lit(""))) + 1)
 
 
-def _words(line: Column) -> Column:
-    return F.length(line) - F.length(F.replace(line, F.lit(" "), F.lit(""))) + F.when(F.trim(line) == "", 0).otherwise(1)
+def _windows_of(p: Column, opts: LineDedup) -> Column:
+    """The windows of which line ``p`` is the fingerprint: before and after (lines around it) and the hash of these lines."""
+    h, w, size = F.col("h"), F.col("w"), F.size("h")
+
+    def line(x: Column, i: int) -> Column:
+        return F.get(x, p + i)
 
+    def words(first: int, last: int) -> Column:
+        return sum((line(w, i) for i in range(first, last + 1)), F.lit(0))
 
-def atoms(rows: DataFrame, opts: LineDedup) -> DataFrame:
-    """(_d, _x, pos, n, print, whole): every atom (every run, with whole_runs) with words, its smallest line hash and the hash of its lines."""
-    text = rows.where("text is not null").dropDuplicates(["_d", "_x"]).select("_d", "_x", F.split("text", "\n").alias("lines"))
-    text = text.withColumn("h", F.transform("lines", lambda x: F.xxhash64(x))).withColumn("w", F.transform("lines", lambda x: _words(x)))
-    lines = text.select("_d", "_x", "h", "w", F.posexplode("h").alias("pos", "one"))
-    words, size, runs = F.lit(0), F.lit(opts.min_lines), [F.lit(opts.min_lines)]
-    for n in range(1, opts.min_lines):
-        words = words + F.coalesce(F.get("w", F.col("pos") + n - 1), F.lit(0))
-        size = F.when((size == opts.min_lines) & (words >= opts.min_words), n).otherwise(size)
-        runs.append(F.when(words >= opts.min_words, n))
-    lines = lines.withColumn("n", F.explode(F.array_compact(F.array(*runs))) if opts.whole_runs else size).where(F.col("pos") + F.col("n") <= F.size("h"))
-    window = F.slice("h", F.col("pos") + 1, F.col("n"))
-    lines = lines.withColumn("v", window).where(F.exists(F.slice("w", F.col("pos") + 1, F.col("n")), lambda x: x > 0))
-    return lines.select("_d", "_x", "pos", "n", F.array_min("v").alias("print"), F.xxhash64("n", "v").alias("whole"))
+    def enough(first: int, last: int) -> Column:
+        return F.lit(last - first + 1 >= opts.min_lines) | ((words(first, last) >= opts.min_words) if last >= first else F.lit(False))
+
+    out = []
+    for n in range(1, opts.min_lines + 1):
+        for before in range(n):
+            first, last = -before, n - 1 - before
+            shortest = enough(first, last) & (~enough(first, last - 1) | ~enough(first + 1, last))
+            inside = (p + first >= 0) & (p + last < size) & (words(first, last) > 0)
+            smallest = F.lit(True)
+            for i in range(first, last + 1):
+                if i:
+                    smallest = smallest & ((line(h, 0) < line(h, i)) if i < 0 else (line(h, 0) <= line(h, i)))
+            around = F.xxhash64(F.lit(before), F.lit(n), *[line(h, i) for i in range(first, last + 1) if i])
+            out.append(F.when(inside & shortest & smallest, F.struct(F.lit(before).alias("before"), F.lit(last).alias("after"), around.alias("around"))))
+    return F.array_compact(F.array(*out))
+
+
+def fingerprints(rows: DataFrame, opts: LineDedup) -> DataFrame:
+    """(d, x, p, value, windows): the lines of each text that are the smallest of a window."""
+    text = rows.where("text is not null").select("d", "x", F.split("text", "\n").alias("lines"))
+    text = text.select("d", "x", F.transform("lines", lambda s: F.xxhash64(s)).alias("h"), F.transform("lines", _words).alias("w"))
+    marks = F.transform(F.sequence(F.lit(0), F.size("h") - 1), lambda p: F.struct(p.alias("p"), F.get("h", p).alias("value"), _windows_of(p, opts).alias("windows")))
+    marks = text.select("d", "x", F.explode(F.filter(marks, lambda m: F.size(m["windows"]) > 0)).alias("mark"))
+    return marks.select("d", "x", "mark.p", "mark.value", "mark.windows")
 
 
 def repeated_lines(rows: DataFrame, opts: LineDedup) -> DataFrame:
-    """(_d, _x, gone): for each text with repeated runs, the line numbers (from 0) to delete."""
-    found = atoms(rows, opts)
-    first = found.groupBy("print", "whole").agg(F.min(F.struct("_d", "_x", "pos")).alias("first"), F.count(F.lit(1)).alias("times")).where("times > 1")
-    later = found.join(first, ["print", "whole"]).where(F.struct("_d", "_x", "pos") > F.col("first"))
-    spans = later.groupBy("_d", "_x").agg(F.collect_list(F.sequence(F.col("pos"), F.col("pos") + F.col("n") - 1)).alias("spans"))
-    return spans.select("_d", "_x", F.array_distinct(F.flatten("spans")).alias("gone"))
+    """(d, x, gone): for each text with repeated runs, the line numbers (from 0) to delete."""
+    found = Scratch(rows.sparkSession, "line-dedup").write(fingerprints(rows, opts), "fingerprints")
+    often = found.groupBy("value").agg(F.count(F.lit(1)).alias("times")).where("times > 1").select("value")
+    grown = found.join(often, "value").select("d", "x", "p", "value", F.inline("windows"))
+    first = grown.groupBy("value", "before", "around").agg(F.min(F.struct("d", "x", "p")).alias("first"), F.count(F.lit(1)).alias("times")).where("times > 1")
+    later = grown.join(first, ["value", "before", "around"]).where(F.struct("d", "x", "p") > F.col("first"))
+    return later.groupBy("d", "x").agg(F.array_distinct(F.flatten(F.collect_list(F.sequence(F.col("p") - F.col("before"), F.col("p") + F.col("after"))))).alias("gone"))
 
 
 def deduplicated(docs: DataFrame, opts: LineDedup = LineDedup()) -> DataFrame:
     """The columns of ``docs`` with the text cut, then n_lines and n_removed.
 
+    A null doc_id comes last; texts of one doc_id are ordered by their hash.
     Rows that repeat both doc_id and text are one text and get the same result;
     a null text stays null with no lines; an empty text is one blank line.
-    Runs of blank lines alone are kept.  Columns of ``docs`` named n_lines or
-    n_removed are replaced.
+    Columns of ``docs`` named n_lines or n_removed are replaced, all others are
+    passed through, whatever their names.
     """
-    names = [c for c in docs.columns if c not in ("n_lines", "n_removed", "_d", "_x")]
-    rows = _rows(docs.select(*names))
-    marked = rows.join(repeated_lines(rows, opts).withColumnRenamed("_x", "_y").withColumnRenamed("_d", "_e"), (F.col("_d") == F.col("_e")) & (F.col("_x") == F.col("_y")), "left")
-    lines = F.split("text", "\n")
-    left = F.filter(lines, lambda x, i: ~F.array_contains("gone", i))
-    text = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(left, "\n"))
-    count = F.coalesce(F.size(lines), F.lit(0)).cast("long")
-    marked = marked.withColumn("n_lines", F.when(F.col("text").isNull(), F.lit(0)).otherwise(count).cast("long")).withColumn("n_removed", F.coalesce(F.size("gone"), F.lit(0)).cast("long"))
-    return marked.withColumn("text", text).withColumn("n_removed", F.greatest("n_removed", F.lit(0))).select(*names, "n_lines", "n_removed")
+    names = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
+    order = F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1))
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in names]).alias("row"), F.col("text"), order.alias("d"), F.xxhash64("text").alias("x"))
+    marked = rows.join(repeated_lines(rows, opts), ["d", "x"], "left").withColumn("lines", F.split("text", "\n"))
+    n_lines = F.when(F.col("text").isNull(), 0).otherwise(F.size("lines")).cast("long")
+    kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), F.col("gone")), lambda i: F.get("lines", i))
+    text = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))
+    columns = [text.alias("text") if c == "text" else F.col(f"row.`{c}`") for c in names]
+    return marked.select(*columns, n_lines.alias("n_lines"), F.when(F.col("gone").isNull(), 0).otherwise(F.size("gone")).cast("long").alias("n_removed"))
 
 
 def digest(cut: DataFrame) -> DataFrame:
@@ -95,11 +118,10 @@ def digest(cut: DataFrame) -> DataFrame:
 
 ORACLE = r"""
 WITH t AS (SELECT DISTINCT doc_id, text FROM documents),
-l AS (SELECT doc_id, text, string_split(text, chr(10)) AS lines FROM t),
+l AS (SELECT doc_id, string_split(text, chr(10)) AS lines FROM t),
 e AS (SELECT doc_id, lines, unnest(range(len(lines))) AS pos FROM l),
-w AS (SELECT *, list_transform(lines[pos + 1:pos + 2], lambda x: length(x) - length(replace(x, ' ', '')) + CASE WHEN trim(x) = '' THEN 0 ELSE 1 END) AS c FROM e),
-n AS (SELECT *, CASE WHEN c[1] >= 50 THEN 1 WHEN c[1] + coalesce(c[2], 0) >= 50 THEN 2 ELSE 3 END AS n FROM w),
-a AS (SELECT doc_id, pos, n, lines[pos + 1:pos + n] AS v FROM n WHERE pos + n <= len(lines)),
+w AS (SELECT *, list_transform(lines[pos + 1:pos + 2], lambda x: CASE WHEN trim(x) = '' THEN 0 ELSE length(x) - length(replace(x, ' ', '')) + 1 END) AS c FROM e),
+a AS (SELECT doc_id, pos, n, lines[pos + 1:pos + n] AS v FROM w, (VALUES (1), (2), (3)) s(n) WHERE pos + n <= len(lines) AND (n = 3 OR (n = 1 AND c[1] >= 50) OR (n = 2 AND c[1] + c[2] >= 50))),
 f AS (SELECT *, row_number() OVER (PARTITION BY n, v ORDER BY doc_id, pos) AS r FROM a WHERE len(list_filter(v, lambda x: trim(x) <> '')) > 0),
 g AS (SELECT DISTINCT doc_id, unnest(range(pos, pos + n)) AS pos FROM f WHERE r > 1),
 k AS (SELECT e.doc_id, count(*) AS n_lines, count(g.pos) AS n_removed, coalesce(string_agg(CASE WHEN g.pos IS NULL THEN lines[e.pos + 1] END, chr(10) ORDER BY e.pos), '') AS kept

@@ -19,10 +19,6 @@ def line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.digest(lines.deduplicated(_table(spark, sf_dir, "documents")))
 
 
-def whole_line_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lines.digest(lines.deduplicated(_table(spark, sf_dir, "documents"), lines.LineDedup(whole_runs=True)))
-
-
 def preference_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digest(chat.preference_pairs(chat.adjacent_pairs(_table(spark, sf_dir, "conversations"))))
 
@@ -64,7 +60,6 @@ def shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Query] = {
     "op1_line_dedup": line_dedup,
-    "op1_line_dedup_whole_runs": whole_line_runs,
     "op2_preference_format": preference_format,
     "op3_embedding_near_dedup": embedding_near_dedup,
     "op4_quality": quality_scores,

@@ -28,9 +28,12 @@ def documents(spark, rows):
 EDGES = [(None, "a null id"), (1, None), (2, ""), (3, "   \n\t"), (4, "one"), (5, "One"), (6, "tie tie tie tie"), (6, "tie tie tie tie"), (7, "x" * 5000), (8, "é" * 300 + " ß")]
 
 
+CLASHES = ("_d", "_x", "_e", "d", "x", "gone", "lines", "row", "h", "w", "rest", "cut", "room", "order", "range", "epoch", "tokens", "leaf", "_tokens", "_domain", "_lang", "_source", "vslot", "nth", "start", "starts", "places", "n", "rep", "y", "p", "odd name")
+
+
 @pytest.fixture(scope="module")
 def edge_docs(spark):
-    return documents(spark, EDGES).withColumn("hit", F.lit("clash")).withColumn("score", F.lit(1)).withColumn("n_lines", F.lit(2)).withColumn("domain", F.lit("z")).withColumn("_d", F.lit(9))
+    return documents(spark, EDGES).withColumn("hit", F.lit("clash")).withColumn("score", F.lit(1)).withColumn("n_lines", F.lit(2)).withColumn("domain", F.lit("z")).withColumns({c: F.lit(9) for c in CLASHES})
 
 
 @pytest.fixture(scope="module")
@@ -130,8 +133,9 @@ def brute_bytes(rows):
     return out
 
 
-@pytest.mark.parametrize("hot", [20000, 1])
-def test_suffixes_equal_brute_force(spark, hot):
+@pytest.mark.parametrize("hot, hash_bits", [(20000, 64), (1, 64), (20000, 3), (1, 10)])
+def test_suffixes_equal_brute_force(spark, hot, hash_bits):
+    """Few bits of hash: most equal hashes are collisions, and only the bytes tell."""
     rng = np.random.default_rng(8)
     passages = [words(int(rng.integers(15, 60)), rng) for _ in range(5)]
     rows = []
@@ -143,7 +147,7 @@ def test_suffixes_equal_brute_force(spark, hot):
             parts += [p[cut : cut + int(rng.integers(95, 200))], words(int(rng.integers(0, 30)), rng)]
         rows.append((d, " ".join(parts)))
     rows += [(60, rows[3][1]), (61, rows[3][1]), (62, "ab" * 400), (63, "z" * 350), (64, "z" * 99), (65, "z" * 100), (66, None)]
-    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffixes.deduplicated(documents(spark, rows), suffixes.SubstringDedup(hot=hot)).collect()}
+    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffixes.deduplicated(documents(spark, rows), suffixes.SubstringDedup(hot=hot, hash_bits=hash_bits)).collect()}
     assert got == brute_bytes(rows)
 
 
@@ -255,11 +259,22 @@ def test_whole_runs_go_with_their_short_last_lines(spark):
     rows = [(1, f"a b\n{passage}\nc d"), (2, f"e f\n{passage}\ng h"), (3, passage.split("\n")[0] + "\nx")]
     pool = [words(n, rng) for n in (60, 55, 30, 25, 20, 4, 3, 2)]
     rows += [(10 + d, "\n".join(pool[int(rng.integers(8))] if rng.random() < 0.8 else words(2, rng) for _ in range(int(rng.integers(1, 9))))) for d in range(40)]
-    got = {r.doc_id: (r.text, r.n_removed) for r in lines.deduplicated(documents(spark, rows), lines.LineDedup(whole_runs=True)).collect()}
+    got = {r.doc_id: (r.text, r.n_removed) for r in lines.deduplicated(documents(spark, rows)).collect()}
     assert got[2] == ("e f\ng h", 3) and got[3] == ("x", 1)
     assert got == brute_lines(rows)
 
 
+def test_lines_match_by_their_fingerprints(spark):
+    """Runs of three lines with equal outer lines: the middle one, where it is the fingerprint, tells them apart."""
+    rows = [(d, f"outer one\nmiddle {d}\nouter two") for d in range(40)] + [(50, "outer one\nmiddle 7\nouter two")]
+    got = {r.doc_id: r.n_removed for r in lines.deduplicated(documents(spark, rows)).collect()}
+    assert got == {d: 0 for d in range(40)} | {50: 3}
+    marks = lines.fingerprints(documents(spark, rows).selectExpr("doc_id d", "xxhash64(text) x", "text"), lines.LineDedup()).collect()
+    assert len(marks) == len(rows)  # one window a text, one fingerprint a window
+    assert len({m.p for m in marks}) == 2  # the middle one, and the smaller of the outer ones
+    assert {m.value for m in marks if m.p == 1}.isdisjoint({m.value for m in marks if m.p != 1})
+
+
 def test_mix_redistributes_among_siblings_first(spark):
     rows = [("a", "en", "s1", 100), ("a", "en", "s2", 1000), ("a", "de", "s3", 1000), ("b", "en", "s4", 5000)]
     df = spark.createDataFrame(rows, "_domain string, _lang string, _source string, tokens long").withColumn("records", F.lit(1))
@@ -322,6 +337,24 @@ def test_shard_maps_are_edited(spark, tmp_path):
     assert set(sharding.rebalanced(two, sizes, 8).values()) == set(range(8))
 
 
+def test_shards_follow_the_stored_map(spark, tmp_path):
+    """Brute force: slots and shards from the stored map alone, before and after it is edited."""
+    docs = documents(spark, [(i, "x" * int(RNG.integers(0, 900))) for i in range(1500)])
+    folder = str(tmp_path / "slots")
+    opts = sharding.Sharding(shards=8, slots=256)
+    one = {r.doc_id: r for r in sharding.sharded(docs, opts, folder).collect()}
+    assert sharding.rebalance(spark, folder, 9) == 2
+    two = {r.doc_id: r for r in sharding.sharded(docs, opts, folder).collect()}
+    for rows, version in ((one, 1), (two, 2)):
+        stored = sharding.load_map(spark, folder, version)[1]
+        nth = Counter()
+        for r in sorted(rows.values(), key=lambda r: (stored[r.vslot], r.vslot, r.doc_id)):
+            assert (r.shard, r.slot, r.map_version) == (stored[r.vslot], nth[r.shard], version)
+            nth[r.shard] += 1
+    assert all(two[d].shard in (one[d].shard, 8) and two[d].vslot == one[d].vslot for d in one)
+    assert any(two[d].shard == 8 for d in one)
+
+
 def test_held_out_rows(spark):
     df = spark.range(200).select(F.col("id").alias("doc_id"), held_out(3, 1).alias("q"), held_out(5, 0).alias("t"))
     for r in df.collect():
