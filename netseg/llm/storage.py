@@ -32,21 +32,26 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 @contextmanager
-def _shuffles_end_with_their_query(spark: SparkSession) -> Iterator[None]:
-    before = spark.conf.get(FREE_SHUFFLES, None)
-    spark.conf.set(FREE_SHUFFLES, "true")
+def _set(spark: SparkSession, name: str, value: str) -> Iterator[None]:
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, value)
     try:
         yield
     finally:
         if before is None:
-            spark.conf.unset(FREE_SHUFFLES)
+            spark.conf.unset(name)
         else:
-            spark.conf.set(FREE_SHUFFLES, before)
+            spark.conf.set(name, before)
+
+
+def small_batches(spark: SparkSession, rows: int = 500):
+    """Arrow batches of few rows, for jobs whose rows are large."""
+    return _set(spark, "spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
 def _stored(df: DataFrame, path: str) -> DataFrame:
     spark = df.sparkSession
-    with _shuffles_end_with_their_query(spark):
+    with _set(spark, FREE_SHUFFLES, "true"):
         df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

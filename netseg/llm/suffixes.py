@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .kernels import PrefixHash, Texts, mix, pieces, running_min, winnowed
-from .storage import Scratch
+from .storage import Scratch, small_batches
 
 U64 = np.uint64
 EDGE, SPAN, COLLISION, HOT_EDGE = range(4)
@@ -103,7 +103,11 @@ def _around(texts: Texts, at: np.ndarray, owner: np.ndarray, opts: SubstringDedu
 
 
 def contexts(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
-    """(h, c, d, x, place): each anchor with the hash of its context; place holds its offset p and the bytes before and after."""
+    """(h, c, d, x, place, prev): each anchor with the hash of its context; place holds its offset p and the bytes before and after.
+
+    prev is the offset of the last anchor of this text before it with the same
+    two hashes, or -1: a text that repeats itself is followed in steps of its period.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with np.errstate(over="ignore"):
@@ -114,10 +118,15 @@ def contexts(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
                 shape = (at - low) * 256 + (high - at)
                 c = mix(opts.hashed(texts.data).raw(low, high) + shape.astype(U64) * (opts.hash_bits == 64))
                 d, x = (piece.column(name).to_numpy()[owner] for name in ("d", "x"))
-                place = (at - texts.start[owner]) * 65536 + shape
-                yield pa.RecordBatch.from_arrays([pa.array(v) for v in (h.astype(np.int64), c.astype(np.int64), d, x, place.astype(np.int64))], ["h", "c", "d", "x", "place"])
+                p = at - texts.start[owner]
+                by = np.lexsort([p, c, h, owner])
+                again = np.flatnonzero((h[by[1:]] == h[by[:-1]]) & (c[by[1:]] == c[by[:-1]]) & (owner[by[1:]] == owner[by[:-1]]))
+                prev = np.full(len(p), -1, dtype=np.int32)
+                prev[by[again + 1]] = p[by[again]]
+                columns = [pa.array(v) for v in (h.astype(np.int64), c.astype(np.int64), d, x, (p * 65536 + shape).astype(np.int64), prev)]
+                yield pa.RecordBatch.from_arrays(columns, ["h", "c", "d", "x", "place", "prev"])
 
-    return rows.mapInArrow(run, "h long, c long, d long, x long, place long")
+    return rows.mapInArrow(run, "h long, c long, d long, x long, place long, prev int")
 
 
 def common_extension(hashed: PrefixHash, a: np.ndarray, b: np.ndarray, most: int) -> np.ndarray:
@@ -300,9 +309,11 @@ def _string_rows(edges: DataFrame, opts: SubstringDedup) -> DataFrame:
 def _candidate_runs(found: DataFrame, firsts: DataFrame, opts: SubstringDedup) -> DataFrame:
     """(d, x, s, e, fd, fx, shift, at): bytes s .. e - 1 may equal those of (fd, fx) moved by shift; at holds the anchors in them."""
     earlier = firsts.select("h", "c", F.col("d").alias("fd"), F.col("x").alias("fx"), F.col("place").alias("f"))
-    later = found.join(earlier, ["h", "c"]).where(F.struct("d", "x", "place") > F.struct("fd", "fx", "f"))
+    later = found.where("prev < 0").join(earlier, ["h", "c"]).where(F.struct("d", "x", "place") > F.struct("fd", "fx", "f")).select("d", "x", "place", "fd", "fx", F.shiftright("f", 16).alias("fp"))
+    inside = found.where("prev >= 0").select("d", "x", "place", F.col("d").alias("fd"), F.col("x").alias("fx"), F.col("prev").cast("long").alias("fp"))
+    later = later.unionByName(inside)
     p, before, after = F.shiftright("place", 16), F.shiftright("place", 8).bitwiseAND(F.lit(255)), F.col("place").bitwiseAND(F.lit(255))
-    later = later.select("d", "x", "fd", "fx", p.cast("int").alias("p"), (p - before).cast("int").alias("s"), (p + after).cast("int").alias("e"), (F.shiftright("f", 16) - p).cast("int").alias("shift"))
+    later = later.select("d", "x", "fd", "fx", p.cast("int").alias("p"), (p - before).cast("int").alias("s"), (p + after).cast("int").alias("e"), (F.col("fp") - p).cast("int").alias("shift"))
     pair = ["d", "x", "fd", "fx", "shift"]
     by = Window.partitionBy(*pair).orderBy("s")
     later = later.withColumn("fresh", (F.col("s") > F.coalesce(F.max("e").over(by.rowsBetween(Window.unboundedPreceding, -1)), F.lit(-1))).cast("int"))
@@ -332,9 +343,11 @@ def _resolved(texts: DataFrame, opts: SubstringDedup) -> DataFrame:
                     s, e = (np.asarray(flat.field(i)).astype(np.int64) for i in (0, 1))
                     other, at = Texts.of(flat.field(2)), flat.field(3)
                     good = other.sizes == e - s
-                    mine = np.minimum(np.repeat(texts.start[owner] + s - other.start[:-1], other.sizes) + np.arange(len(other.data)), len(texts.data) - 1)
-                    differ = np.concatenate([[0], np.cumsum(texts.data[mine] != other.data)])
-                    good &= np.diff(differ[other.start]) == 0
+                    for i in range(0, len(other.data), 1 << 20):  # bytes of the earlier runs, a piece at a time
+                        byte = np.arange(i, min(i + (1 << 20), len(other.data)))
+                        check = np.searchsorted(other.start, byte, side="right") - 1
+                        mine = np.minimum(texts.start[owner[check]] + s[check] + byte - other.start[check], len(texts.data) - 1)
+                        good[check[texts.data[mine] != other.data[byte]]] = False
                     o = owner[good]
                     yield batch(SPAN, 0, d[o], x[o], s[good], 0, e[good] - opts.length, None)
                     which = np.repeat(np.arange(len(owner)), at.value_lengths().to_numpy())
@@ -376,7 +389,7 @@ def repeated_starts(rows: DataFrame, opts: SubstringDedup, tables: Scratch) -> D
     """(d, x, s, e): the 100-byte strings that start at s .. e of this text also start earlier."""
     often = tables.write(anchor_counts(rows, opts).groupBy("h").agg(F.sum("n").alias("times")).where("times > 1").select("h"), "often")
     found = tables.write(contexts(rows, opts).join(often, "h"), "contexts")
-    firsts = tables.write(found.groupBy("h", "c").agg(F.min(F.struct("d", "x", "place")).alias("first")).select("h", "c", "first.*"), "firsts")
+    firsts = tables.write(found.where("prev < 0").groupBy("h", "c").agg(F.min(F.struct("d", "x", "place")).alias("first")).select("h", "c", "first.*"), "firsts")
     tables.drop("often")
 
     def packed(edges: DataFrame, kinds: DataFrame) -> DataFrame:
@@ -387,10 +400,13 @@ def repeated_starts(rows: DataFrame, opts: SubstringDedup, tables: Scratch) -> D
     runs = tables.write(_candidate_runs(found, firsts, opts), "runs")
     earlier = rows.select(F.col("d").alias("fd"), F.col("x").alias("fx"), F.col("text").cast("binary").alias("body"))
     taken = F.when(F.col("s") + F.col("shift") >= 0, F.substring("body", F.col("s") + F.col("shift") + 1, F.col("e") - F.col("s")))
-    checks = runs.join(earlier, ["fd", "fx"]).select("d", "x", F.struct("s", "e", taken.alias("bytes"), "at").alias("check"), F.lit(None).cast("long").alias("place"))
+    checks = tables.write(runs.join(earlier, ["fd", "fx"]).select("d", "x", F.struct("s", "e", taken.alias("bytes"), "at").alias("check"), F.lit(None).cast("long").alias("place")), "checks")
+    tables.drop("runs")
     edges = packed(firsts, several).select("d", "x", F.lit(None).cast(checks.schema["check"].dataType).alias("check"), "place")
     asked = checks.unionByName(edges).groupBy("d", "x").agg(F.collect_list("check").alias("checks"), F.collect_list("place").alias("places"))
-    resolved = tables.write(_resolved(rows.join(asked, ["d", "x"]).select("d", "x", "text", "checks", "places"), opts), "resolved")
+    with small_batches(rows.sparkSession):  # a row holds a text, and the bytes it is compared with
+        resolved = tables.write(_resolved(rows.join(asked, ["d", "x"]).select("d", "x", "text", "checks", "places"), opts), "resolved")
+    tables.drop("checks")
     out = resolved.where(F.col("what") == SPAN).select("d", "x", F.col("p").alias("s"), F.col("after").alias("e")).unionByName(_sorted_out(resolved, opts))
     unequal = resolved.where(F.col("what") == COLLISION).select("h").distinct()
     if not unequal.isEmpty():  # contexts with equal hashes and other bytes: sort all contexts of their anchors
@@ -399,7 +415,7 @@ def repeated_starts(rows: DataFrame, opts: SubstringDedup, tables: Scratch) -> D
         asked = packed(again, kinds).groupBy("d", "x").agg(F.collect_list("place").alias("places")).withColumn("checks", F.array().cast(T.ArrayType(checks.schema["check"].dataType)))
         out = out.unionByName(_sorted_out(tables.write(_resolved(rows.join(asked, ["d", "x"]).select("d", "x", "text", "checks", "places"), opts), "resolved-again"), opts))
     starts = tables.write(out, "starts")
-    tables.drop("contexts", "firsts", "runs", "resolved", "resolved-again")
+    tables.drop("contexts", "firsts", "resolved", "resolved-again")
     return starts
 
 
