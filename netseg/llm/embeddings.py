@@ -10,13 +10,12 @@ blocks of equal size; a block also gets the first ``window`` rows after it.
 So no label, however frequent, meets in one task.  A block emits a spanning
 forest of its links, not all of them.
 
-Bounded windows can lose links where a label is crowded: with a common part of
-cosine 0.9 in all vectors, three passes over 2,300 found about two thirds.  So
-classes that the passes have left in different components are held against each other
-as well: a label's classes are dealt to blocks, every pair of blocks is one
-bounded task, and a pair emits a spanning forest of the components that it
-joins.  No link is lost; the work of this check grows with the square of a
-label's classes, n vectors are sent to n / ``block`` tasks each.
+Bounded windows can lose links where a label is crowded.  So classes that the
+passes have left in different components are held against each other as well: a
+label's classes are dealt to blocks, every pair of blocks is one bounded task,
+and a pair emits a spanning forest of the components that it joins.  No link is
+lost; the work of this check grows with the square of a label's classes, n
+vectors are sent to n / ``block`` tasks each.
 
 ``n_links`` counts all links: within each component, blocks of classes meet in
 pairs, and each pair of blocks gives counts only.

@@ -1,4 +1,4 @@
-"""Recall of the projection passes on the given vectors, against brute force."""
+"""Links of the given vectors and of a crowded label, and what the projection passes alone find, against brute force."""
 
 import numpy as np
 
