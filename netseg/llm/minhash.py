@@ -130,11 +130,21 @@ def shared_at_least(opts: NearDedup) -> Column:
     return F.when(F.col("n") <= opts.whole_up_to, whole).otherwise(F.ceil(F.least(F.col("n"), F.lit(opts.k)) * F.lit(opts.shared))).cast("int")
 
 
-def inverted_lists(classes: DataFrame, opts: NearDedup) -> DataFrame:
-    """(value, rep, n, met): the retained values of each class by which it must meet its partners; met grows with the classes that share its values."""
+def shared_values(classes: DataFrame) -> DataFrame:
+    """(value, rep, n, often): the retained values that several classes have, and how many do."""
     values = classes.where("n > 0").select("rep", "n", F.explode("sketch").alias("value"))
     often = values.groupBy("value").agg(F.count(F.lit(1)).alias("often")).where("often > 1")
-    by_class = values.join(often, "value").groupBy("rep").agg(F.first("n").alias("n"), F.sort_array(F.collect_list(F.struct("often", "value"))).alias("have"))
+    return values.join(often, "value")
+
+
+def _by_class(values: DataFrame) -> DataFrame:
+    """(rep, n, have): the values of each class, rarest first.  They are dealt flat, since lists begun before a shuffle hold one or two values and take more bytes."""
+    return values.repartition("rep").groupBy("rep").agg(F.first("n").alias("n"), F.sort_array(F.collect_list(F.struct("often", "value"))).alias("have"))
+
+
+def inverted_lists(shared: DataFrame, opts: NearDedup) -> DataFrame:
+    """(value, rep, n, met): the ``shared_values`` of each class by which it must meet its partners; met grows with the classes that share its values."""
+    by_class = _by_class(shared)
     prefix = F.size("have") - shared_at_least(opts) + 1
     met = F.aggregate("have", F.lit(0).cast("long"), lambda total, x: total + x["often"])
     chosen = by_class.where(prefix > 0).select("rep", "n", met.alias("met"), F.explode(F.slice("have", F.lit(1), prefix)).alias("x"))
@@ -164,9 +174,7 @@ def long_lists(classes: DataFrame, opts: NearDedup, k: int) -> DataFrame:
     in one of its own.
     """
     n = F.col("n")
-    values = classes.select("rep", "n", F.explode(F.slice("sketch", 1, k)).alias("value"))
-    often = values.groupBy("value").agg(F.count(F.lit(1)).alias("often")).where("often > 1")
-    by_class = values.join(often, "value").groupBy("rep").agg(F.first("n").alias("n"), F.sort_array(F.collect_list(F.struct("often", "value"))).alias("have"))
+    by_class = _by_class(shared_values(classes.select("rep", "n", F.slice("sketch", 1, k).alias("sketch"))))
     may_be_cut = n * 100 > F.lit(opts.percent * k)
     worst = _sampled_at_least(k, F.lit(opts.percent / 100.0), opts)
     to_any, to_larger = F.ceil(n * opts.percent / F.lit(100.0) - F.lit(1e-9)), _common_at_least(2 * n, opts)
@@ -279,7 +287,12 @@ def near_duplicates(docs: DataFrame, opts: NearDedup = NearDedup()) -> DataFrame
     real = rows.where("doc_id is not null and n > 0")
     classes = tables.write(found.where("doc_id is not null and n > 0").groupBy("n", "h1", "h2").agg(F.min("doc_id").alias("rep"), F.first("sketch").alias("sketch")), "classes")
     tables.drop("profiles")
-    lists = tables.write(inverted_lists(classes, opts), "lists")
+    shared = tables.write(shared_values(classes), "shared")  # the shuffles of the counts go before those of the lists come
+    leading = tables.write(classes.withColumn("sketch", F.slice("sketch", 1, opts.estimate_k)), "leading")  # what later steps read of a sketch
+    tables.drop("classes")
+    classes = leading
+    lists = tables.write(inverted_lists(shared, opts), "lists")
+    tables.drop("shared")
 
     labels = tried = None
     linked = 0
@@ -309,7 +322,7 @@ def near_duplicates(docs: DataFrame, opts: NearDedup = NearDedup()) -> DataFrame
     sets = tables.write(sets, "sets")
     long = tables.write(long_lists(sets, opts, k), "long")
     test(_long_pairs(_open_lists(long, labels, opts).join(sets.select("rep", *PARITY), "rep"), opts, k), "long")
-    tables.drop(*[x for x in tables.paths if x not in ("rows", "classes", "labels-long")])
+    tables.drop(*[x for x in tables.paths if x not in ("rows", "leading", "labels-long")])
     whole = labels
 
     named = classes.join(whole.withColumnRenamed("node", "rep"), "rep", "left").select("n", "h1", "h2", F.coalesce("component", "rep").alias("component"))

@@ -144,3 +144,34 @@ def test_stages_on_odd_and_empty_rows(spark, small_dir, name, stage):
     else:
         assert set(ids) <= expected["toxicity"]
     assert stage(spark, docs.limit(0), small_dir).collect() == []
+
+
+def test_near_duplicates_keep_whole_sketches_no_longer_than_needed(spark, monkeypatch):
+    """Whole sketches go before the lists are made, and the lists are made from flat rows that are stored first."""
+    alive, steps = {}, []
+    write, drop = minhash.Scratch.write, minhash.Scratch.drop
+
+    def written(self, df, name, at_most=None):
+        out = write(self, df, name, at_most)
+        if self.folder.rpartition("/")[2].startswith("near-duplicates"):
+            alive[name] = out
+            steps.append((name, set(alive)))
+        return out
+
+    def dropped(self, *names):
+        drop(self, *names)
+        for name in names:
+            alive.pop(name, None)
+
+    monkeypatch.setattr(minhash.Scratch, "write", written)
+    monkeypatch.setattr(minhash.Scratch, "drop", dropped)
+    rng = np.random.default_rng(5)
+    base = [words(200, rng) for _ in range(20)]
+    rows = [(d, base[d % 20] + (" extra" if d >= 20 else "")) for d in range(40)]
+    opts = minhash.NearDedup(shingle=2)
+    found = {r.doc_id: r.component_id for r in minhash.near_duplicates(documents(spark, rows), opts).collect()}
+    assert found == {d: d % 20 for d in range(40)}
+    at = dict(steps)
+    assert "shared" in at["lists"] and not at["lists"] & {"profiles", "classes"}
+    sketches = alive["leading"].select(F.size("sketch").alias("s")).collect()
+    assert {r.s for r in sketches} == {opts.estimate_k}
