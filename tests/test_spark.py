@@ -232,3 +232,13 @@ def test_streamed_segments_equal_the_batch_result(spark, sf_dir):
         borders = [*(first * 5).tolist(), 300]
         expected += [(f"121/{rep}", a, b, b - a) for a, b in zip(borders, borders[1:])]
     assert got == expected
+
+
+FROM_TABLES = ("segment_overlap",)
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_results_come_from_the_given_tables(spark, name):
+    """Other tables give other rows."""
+    small, large = (sorted(map(repr, registry.QUERIES[name](spark, f"/root/testdata/{sf}").collect())) for sf in ("sf0.001", "sf0.01"))
+    assert small and small != large
