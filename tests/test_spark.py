@@ -234,7 +234,7 @@ def test_streamed_segments_equal_the_batch_result(spark, sf_dir):
     assert got == expected
 
 
-FROM_TABLES = ("segment_overlap",)
+FROM_TABLES = ("segment_overlap", "cuts_union")
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
