@@ -1,4 +1,4 @@
-"""Exact substring dedup by a hash-compared suffix sort.
+"""Exact substring dedup by a suffix sort.
 
 A byte goes if a 100-byte string around it also starts earlier.  Hashes find
 candidates; no byte goes before bytes have been compared.
@@ -12,11 +12,10 @@ candidates; no byte goes before bytes have been compared.
    run that differs is a collision: all contexts with its anchors are sorted.
 3. Suffix sort.  The first context of each kind is sorted with the other kinds
    of its anchor: the strings in them (but for those whose core of some 90 bytes
-   no other context has) as suffixes, by a bottom-up mergesort.  Two suffixes
-   are compared by the length of their common extension, found by binary search
-   over prefix polynomial hashes.  Then neighbours are compared byte by byte: an
-   order that the bytes do not bear out is a collision, and its strings are
-   grouped by their bytes.  All but the first in corpus order of equal strings go.
+   no other context has) as suffixes.  Those with equal hashes are sorted as one,
+   by eight bytes at a time, each time only those equal so far.  Then neighbours
+   are compared by their bytes: an order that the bytes do not bear out is a
+   collision, and its strings are grouped by their bytes.  All but the first in corpus order of equal strings go.
 
 An anchor with very many kinds of context (a passage in a large part of the
 corpus, between texts that differ) is not sorted in one task: its strings
@@ -129,65 +128,51 @@ def contexts(rows: DataFrame, opts: SubstringDedup) -> DataFrame:
     return rows.mapInArrow(run, "h long, c long, d long, x long, place long, prev int")
 
 
-def common_extension(hashed: PrefixHash, a: np.ndarray, b: np.ndarray, most: int) -> np.ndarray:
-    """How many bytes the suffixes at a and b share, up to ``most``: binary search over their prefix hashes."""
-    shared = np.zeros(len(a), dtype=np.int64)
-    step = 1 << (most.bit_length() - 1)
-    while step:
-        tried = shared + step
-        good = tried <= most
-        t = np.where(good, tried, 0)
-        good &= hashed.raw(a, a + t) == hashed.raw(b, b + t)
-        shared[good] = tried[good]
-        step >>= 1
-    return shared
+def _words(data: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on as one number, of which the first byte counts most; zeros follow the data."""
+    out = np.zeros(len(data) + 16, dtype=U64)
+    out[: len(data)] = data
+    for width in (1, 2, 4):
+        out[:-width] = (out[:-width] << U64(8 * width)) | out[width:]
+    return out
+
+
+def _word_at(words: np.ndarray, start: np.ndarray, offset: int, most: int) -> np.ndarray:
+    """The word at ``offset`` of each suffix, without what lies beyond its first ``most`` bytes."""
+    return words[start + offset] >> U64(8 * max(0, offset + 8 - most))
 
 
 def suffix_order(data: np.ndarray, hashed: PrefixHash, start: np.ndarray, group: np.ndarray, most: int) -> np.ndarray:
     """A stable order of the suffixes by (group, first ``most`` bytes); ``group`` must be ascending.
 
-    All runs of one length merge at once: every element finds by binary search
-    how many of the sibling run go before it.
+    Suffixes with equal hashes stand for one.  The others are sorted by their
+    first eight bytes, those that are still equal by the next eight, and so on.
     """
-    order = np.arange(len(start))
-    first = np.flatnonzero(np.append(True, group[1:] != group[:-1])) if len(group) else order
-    sizes = np.diff(np.append(first, len(group)))
-    base, size = np.repeat(first, sizes), np.repeat(sizes, sizes)
-    place = order - base
-    run = 1
-    while len(sizes) and run < sizes.max():
-        mine = place // run
-        begin = (mine ^ 1) * run
-        active = np.flatnonzero(begin < size)
-        low = base[active] + begin[active]
-        high = np.minimum(low + run, base[active] + size[active])
-        edge = low.copy()
-        is_left = mine[active] % 2 == 0
-        a = start[order[active]]
-        lo, hi = low.copy(), high
-        while True:
-            busy = np.flatnonzero(lo < hi)
-            if not len(busy):
-                break
-            middle = (lo[busy] + hi[busy]) // 2
-            own, other = a[busy], start[order[middle]]
-            n = common_extension(hashed, own, other, most)
-            equal = n >= most
-            t = np.where(equal, 0, n)
-            smaller = np.where(equal, ~is_left[busy], data[other + t] < data[own + t])
-            lo[busy] = np.where(smaller, middle + 1, lo[busy])
-            hi[busy] = np.where(smaller, hi[busy], middle)
-        target = np.arange(len(order))
-        pair = base[active] + (mine[active] // 2) * 2 * run
-        target[active] = pair + (place[active] - mine[active] * run) + (lo - edge)
-        fresh = np.full_like(order, -1)
-        fresh[target] = order
-        if (fresh < 0).any():  # no order: colliding hashes have misled the search
-            columns = data[start[:, None] + np.arange(most)].T[::-1]
-            return np.lexsort([*columns, group])
-        order = fresh
-        run *= 2
-    return order
+    if not len(start):
+        return np.arange(0)
+    words = _words(data)
+    whole = hashed.raw(start, start + most)
+    by = np.lexsort([whole, group])
+    first = np.flatnonzero(np.append(True, (np.diff(group[by]) != 0) | (whole[by[1:]] != whole[by[:-1]])))
+    sizes = np.diff(np.append(first, len(by)))
+    at, block = start[by[first]], group[by[first]]
+    order = np.arange(len(first))
+    place, offset = order, 0
+    while True:
+        fresh = np.append(True, block[1:] != block[:-1])
+        block = np.cumsum(fresh) - 1
+        open_ = np.bincount(block)[block] > 1
+        place, block = place[open_], block[open_]
+        if offset >= most or not len(place):
+            break
+        word = _word_at(words, at[order[place]], offset, most)
+        sub = np.lexsort([word, block])
+        order[place] = order[place][sub]
+        word = word[sub]
+        block = np.cumsum(np.append(True, (block[1:] != block[:-1]) | (word[1:] != word[:-1])))
+        offset += 8
+    sizes, first = sizes[order], first[order]
+    return by[np.repeat(first - (np.cumsum(sizes) - sizes), sizes) + np.arange(len(by))]
 
 
 def _repeated_cores(hashed: PrefixHash, h: np.ndarray, at: np.ndarray, before: np.ndarray, after: np.ndarray, opts: SubstringDedup) -> np.ndarray:
@@ -231,16 +216,14 @@ def _repeats(data: np.ndarray, s: np.ndarray, group: np.ndarray, length: int) ->
     same = np.zeros(len(s), dtype=bool)
     wrong = np.zeros(len(s), dtype=bool)
     together = np.flatnonzero(group[1:] == group[:-1])
-    span = np.arange(length)
-    for begin in range(0, len(together), 20000):
-        part = together[begin : begin + 20000]
-        left, right = data[s[part][:, None] + span], data[s[part + 1][:, None] + span]
-        differ = left != right
-        first = differ.argmax(axis=1)
-        row = np.arange(len(part))
-        equal = ~differ[row, first]
-        same[part + 1] = equal
-        wrong[part + 1] = np.where(equal, s[part] > s[part + 1], left[row, first] > right[row, first])
+    words = _words(data)
+    equal, later = np.ones(len(together), dtype=bool), np.zeros(len(together), dtype=bool)
+    for offset in range(0, length, 8):
+        part = np.flatnonzero(equal)
+        left, right = (_word_at(words, s[together[part] + i], offset, length) for i in (0, 1))
+        equal[part], later[part] = left == right, left > right
+    same[together + 1] = equal
+    wrong[together + 1] = np.where(equal, s[together] > s[together + 1], later)
     for g in np.unique(group[wrong]):
         members = np.flatnonzero(group == g)
         members = members[np.argsort(s[members], kind="stable")]

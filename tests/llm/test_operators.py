@@ -162,6 +162,33 @@ def test_suffix_order_is_lexicographic():
     assert all(a < b for a, b, x, y in zip(order, order[1:], ours, ours[1:]) if x == y)
 
 
+def test_suffixes_are_hashed_once_and_sorted_by_their_bytes():
+    class Counted(suffixes.PrefixHash):
+        asked = 0
+
+        def raw(self, a, b):
+            self.asked += len(a)
+            return super().raw(a, b)
+
+    rng = np.random.default_rng(9)
+    data = rng.integers(97, 99, 5000).astype(np.uint8)
+    data[2500:4900] = data[:2400]
+    hashed = Counted(data)
+    start, group = np.tile(np.arange(4900), 2), np.repeat([3, 7], 4900)
+    with np.errstate(over="ignore"):
+        order = suffixes.suffix_order(data, hashed, start, group, 100)
+    assert hashed.asked == len(start)
+    keys = [(group[i], data[start[i] : start[i] + 100].tobytes(), i) for i in order]
+    assert keys == sorted(keys)
+    found = np.zeros(len(start), dtype=bool)
+    found[order] = suffixes._repeats(data, start[order], group[order], 100)
+    seen = set()
+    for i in range(len(start)):
+        key = (group[i], data[start[i] : start[i] + 100].tobytes())
+        assert found[i] == (key in seen)
+        seen.add(key)
+
+
 def test_embeddings_equal_brute_force(spark):
     rng = np.random.default_rng(4)
     rows, v = [], 0
